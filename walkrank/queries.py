@@ -85,9 +85,12 @@ def _starts(g: Graph) -> DataFrame:
     return g.degrees.select("node")
 
 
-_first = spark_draw(SEED, 1, F.col("node"), 1, 1)
-add("sampler_interval", on("clicks", lambda g: pick_by_interval(_starts(g), g, "node", _first).select("node", "nxt")), sql_on("clicks", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
-add("sampler_chunked", on("supply", lambda g: chunked_step(_starts(g), chunked_adjacency(g, 16), "node", _first).select("node", "nxt")), sql_on("supply", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
+def _first():
+    return spark_draw(SEED, 1, F.col("node"), 1, 1)
+
+
+add("sampler_interval", on("clicks", lambda g: pick_by_interval(_starts(g), g, "node", _first()).select("node", "nxt")), sql_on("clicks", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
+add("sampler_chunked", on("supply", lambda g: chunked_step(_starts(g), chunked_adjacency(g, 16), "node", _first()).select("node", "nxt")), sql_on("supply", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
 add(
     "sampler_alias_mass",
     on("supply", lambda g: six(alias_slots(g).groupBy("src", "dst").agg((F.sum(F.col("high") - F.col("low")) / F.max(F.col("w_total") * F.col("degree"))).alias("alpha")), "alpha")),

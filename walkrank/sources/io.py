@@ -62,7 +62,7 @@ def synthetic_graph(spark: SparkSession, kind: str, n: int, seed: int = 42, degr
         leaves = spark.range(1, n + 1)
         e = leaves.select(F.lit(0).cast("long").alias("src"), i.alias("dst")).union(leaves.select(i, F.lit(0).cast("long")))
     elif kind in ("complete", "cliques"):
-        e = nodes.select(i.alias("src"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).cast("long").alias("dst")).where("src != dst")
+        e = nodes.select(i.alias("src"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("dst")).where("src != dst")
         if kind == "cliques":
             e = e.union(e.select(F.col("src") + n, F.col("dst") + n))
     elif kind == "loop":
