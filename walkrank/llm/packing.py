@@ -8,8 +8,10 @@ row-local: no shuffle.
 
 from __future__ import annotations
 
+import gc
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -22,7 +24,7 @@ from .text import coded, slices, texts_of, words_of
 
 MAX_LENGTH = 4096
 END_ID = 2
-CACHE_TOKENS = 1 << 23
+CACHE_TOKENS = 1 << 22
 
 
 @lru_cache(maxsize=1)
@@ -33,6 +35,26 @@ def _tokenizer(path: str):
     return Tokenizer.from_file(path)
 
 
+def _byte_letters() -> dict[int, int]:
+    """The byte-level alphabet: printable Latin-1 bytes stand for themselves, others follow from 256."""
+    printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = [b for b in range(256) if b not in set(printable)]
+    return {b: 256 + i for i, b in enumerate(others)}
+
+
+_ALPHABET = _byte_letters()
+
+
+def plain_letters(word: str) -> bool:
+    """Latin letters only: one token group, unchanged by Unicode normalization."""
+    return word.isalpha() and (word.isascii() or max(word) < "\u0250" and "\u0130" not in word)
+
+
+def _letters(word: str) -> str:
+    """A word of plain letters as the merge model sees it."""
+    return word.lower() if word.isascii() else word.lower().encode("utf-8").decode("latin-1").translate(_ALPHABET)
+
+
 class WordIds:
     """Token ids of distinct words, remembered up to a bounded number of ids.
 
@@ -45,33 +67,54 @@ class WordIds:
 
     def clear(self) -> None:
         self.number: dict[str, int] = {}
+        self.known: dict[str, bytes] = {}
         self.ids = np.empty(1 << 16, dtype=np.uint32)
         self.start = np.zeros(1 << 14, dtype=np.int64)
         self.count = np.zeros(1 << 14, dtype=np.int64)
         self.used = 0
 
+    def encode(self, words: list[str]) -> list[bytes]:
+        """Ids of each word, four bytes each. A full stop or comma after a (Latin) letter, at the end, is
+        a token group of its own, and ASCII case does not matter; words that differ in these only are
+        encoded once."""
+        known, forms = self.known, []
+        for w in words:
+            if w[-1] in ".," and len(w) > 1 and plain_letters(w[-2]):
+                core, tail = w[:-1], w[-1]
+            else:
+                core, tail = w, ""
+            forms.append((core.lower() if core.isascii() and "<|" not in core else core, tail))
+        fresh = {c for form in forms for c in form if c and c not in known}
+        merge = self.tokenizer.model.tokenize
+        for w in [w for w in fresh if plain_letters(w)]:
+            known[w] = array("I", [t.id for t in merge(_letters(w))]).tobytes()
+        rest = [w for w in fresh if w not in known]
+        for i in range(0, len(rest), 4096):
+            part = rest[i : i + 4096]
+            known.update(zip(part, [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]))
+        return [known[core] + known[tail] if tail else known[core] for core, tail in forms]
+
     def lookup(self, words: list[str]) -> np.ndarray:
         number = self.number
         fresh = [w for w in words if w not in number]
         if self.used > CACHE_TOKENS:
             self.clear()
             number, fresh = self.number, words
-        for i in range(0, len(fresh), 4096):
-            part = fresh[i : i + 4096]
-            got = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
-            sizes = np.fromiter(map(len, got), dtype=np.int64, count=len(got))
-            flat = np.fromiter((x for ids in got for x in ids), dtype=np.uint32, count=int(sizes.sum()))
+        if fresh:
+            got = self.encode(fresh)
+            sizes = np.fromiter(map(len, got), dtype=np.int64, count=len(got)) // 4
+            flat = np.frombuffer(b"".join(got), dtype=np.uint32)
             n = len(number)
-            while n + len(part) > len(self.start):
+            while n + len(fresh) > len(self.start):
                 self.start, self.count = (np.concatenate((a, np.zeros_like(a))) for a in (self.start, self.count))
             while self.used + len(flat) > len(self.ids):
                 self.ids = np.concatenate((self.ids, np.empty_like(self.ids)))
             self.ids[self.used : self.used + len(flat)] = flat
-            self.start[n : n + len(part)] = self.used + np.cumsum(sizes) - sizes
-            self.count[n : n + len(part)] = sizes
+            self.start[n : n + len(fresh)] = self.used + np.cumsum(sizes) - sizes
+            self.count[n : n + len(fresh)] = sizes
             self.used += len(flat)
-            number.update(zip(part, range(n, n + len(part))))
-        return np.fromiter((number[w] for w in words), dtype=np.int64, count=len(words))
+            number.update(zip(fresh, range(n, n + len(fresh))))
+        return np.fromiter(map(number.__getitem__, words), dtype=np.int64, count=len(words))
 
 
 def binary_pieces(length: int, most: int = MAX_LENGTH) -> list[tuple[int, int]]:
@@ -95,8 +138,15 @@ def _packer(path: str, most: int, keep_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if not held:
             held.append(WordIds(path))
+        gc.disable()  # the remembered words are many and make no cycles
+        try:
+            yield from cut_up(batches)
+        finally:
+            gc.enable()
+
+    def cut_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = held[0]
-        for batch in slices(batches, limit=1 << 21):
+        for batch in slices(batches, limit=1 << 20):
             offsets, flat = words_of(texts_of(batch))
             local, names = coded(flat)
             number = words.lookup(names.to_pylist())[local]
