@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .suffix_dedup import PIECE
-from .text import NO_ID, coded, cut, keyed, partitions, slices, spans_union, texts_of, words_of
+from .text import NO_ID, coded, cut, keyed, partitions, release, slices, spans_union, texts_of, words_of
 from .windows import (
     OPEN,
     PER_DOCUMENT,
@@ -35,7 +35,6 @@ from .windows import (
     repeats_in,
     runs_of,
     same_as_previous,
-    settle,
     spans,
     undecided,
     unpack,
@@ -134,6 +133,8 @@ class FingerprintIndex:
         for r in self.runs:
             new = new.union(r)
         found = cut(new.groupBy("shard").applyInArrow(_merge(self.shape, compact), PER_DOCUMENT))
+        del new
+        release(docs.sparkSession)
         fresh = found.where(F.col("kind") == _RUN).select(F.col("k1").cast("int").alias("shard"), "data", "kind")
         self.runs = [fresh] if compact else [*self.runs, fresh]
         return found.where(F.col("kind") != _RUN)
@@ -273,6 +274,3 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, batches:
     joined = rows.join(gone, ["k1", "k2"], "left").select("k1", "k2", "text", "data")
     done = joined.mapInArrow(_finish(with_text), "k1 long, n_words long, n_removed long, kept_sha256 string" + (", kept_text string" if with_text else ""))
     return done.select(F.when(F.col("k1") != NO_ID, F.col("k1")).alias("doc_id"), *done.columns[1:])
-
-
-__all__ = ["FingerprintIndex", "deduplicate", "merge_join", "settle", "window_classes"]

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .text import cut, keyed, partitions, slices, spans_union
+from .text import cut, keyed, partitions, release, slices, spans_union
 from .windows import OPEN, PER_DOCUMENT, REPEAT, Dealer, Shape, by_document, per_document, runs_of, settle, spans, unpack
 
 WIDTH = 100
@@ -258,6 +258,8 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
     shards = 4 * n
     runs = docs.mapInArrow(_extract(shape, shards), "shard int, data binary")
     found = cut(runs.groupBy("shard").applyInArrow(_settle(shape), PER_DOCUMENT))
+    del runs
+    release(docs.sparkSession)
     left = docs.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
     more = left.mapInArrow(_segments(shape, shards), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT)
     return found.where(F.col("kind") == REPEAT).union(more)
