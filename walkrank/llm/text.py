@@ -9,9 +9,11 @@ Conventions of every operator in this subpackage
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 from collections.abc import Iterator
+from contextlib import suppress
 
 import numpy as np
 import pyarrow as pa
@@ -38,8 +40,21 @@ def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     )
 
 
+def trim() -> None:
+    """Give freed memory back to the machine: Spark keeps idle Python workers, and what they hold."""
+    pa.default_memory_pool().release_unused()
+    with suppress(AttributeError, OSError):  # C libraries other than glibc
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut batches so that each piece holds about ``limit`` bytes of text, one row at least."""
+    trim()
+    yield from _slices(batches, column, limit)
+    trim()
+
+
+def _slices(batches: Iterator[pa.RecordBatch], column: str, limit: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         n = batch.num_rows
         if not n:
