@@ -261,7 +261,9 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
     del runs
     release(docs.sparkSession)
     left = docs.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
-    more = left.mapInArrow(_segments(shape, shards), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT)
+    more = cut(left.mapInArrow(_segments(shape, shards), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT))
+    del left
+    release(docs.sparkSession)
     return found.where(F.col("kind") == REPEAT).union(more)
 
 
