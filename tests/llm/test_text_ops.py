@@ -265,6 +265,19 @@ def test_leaf_blocks():
     assert "<nav" in got[0].context and "<nav" not in got[1].context and got[0].link_chars == 4
 
 
+def test_tags_without_an_end_take_no_text_with_them():
+    article = "<article><p>The whole article stays.</p></article>"
+    texts_of = lambda page: [b.text for b in html_extract.leaves(page)]
+    for tag in ("<svg class=i/>", "<svg class='i' />", "<iframe src=x/>", "<svg>", "<template>", "<noscript>", "<title-bar>", "<template-part>", "<script-note>", "<svg-icon name=x>", "<object data=x>"):
+        assert texts_of(f"<body>{tag}{article}") == ["The whole article stays."], tag
+    assert texts_of("<object data=x>Fallback text</object>" + article) == ["Fallback text", "The whole article stays."]
+    assert texts_of("<svg/><p>a</p><svg><text>no</text></svg >" + article) == ["a", "The whole article stays."]
+    for tag in ("svg", "iframe", "template", "noscript", "title", "style"):
+        assert texts_of(f"<{tag} a='>'><p>no</p></{tag}>{article}") == ["The whole article stays."], tag
+    for tag in ("<script>", "<style>", "<title>", "<textarea>", "<!-- "):
+        assert texts_of(f"<p>a</p>{tag}{article}") == ["a"], tag
+
+
 def test_viterbi_is_the_best_path():
     r = np.random.default_rng(0)
     for n in (1, 2, 5):

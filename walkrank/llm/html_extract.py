@@ -31,10 +31,12 @@ CONTROL_TAGS = frozenset("button label select option textarea".split())
 _CLOSED_BY = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 _SCOPES = frozenset("ul ol dl table select body html article section div nav aside footer header main form".split())
 _TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|title|iframe|svg|textarea|object)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1\s*>|\Z)"
+    r"<!--.*?(?:-->|\Z)|<(script|style|title|textarea)(?=[\s/>])(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)"
     r"|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>",
     re.S | re.I,
 )
+#: Elements without text of the page; left out only where their end tag follows.
+_END = {name: re.compile(rf"</{name}(?=[\s/>])[^>]*>", re.I) for name in ("iframe", "noscript", "svg", "template")}
 _NAMED = re.compile(r"\b(?:class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _PART = re.compile(r"[a-z]+")
 
@@ -72,7 +74,8 @@ def leaves(page: str) -> list[Leaf]:
         return stack[-1][1] if stack else ()
 
     at = 0
-    for m in _TOKEN.finditer(page):
+    endless: set[str] = set()
+    while m := _TOKEN.search(page, at):
         if m.start() > at:
             chunk = page[at : m.start()]
             pieces.append(chunk)
@@ -85,6 +88,14 @@ def leaves(page: str) -> list[Leaf]:
                 pieces.append(" ")
             continue
         name = name.lower()
+        if name in _END:
+            if not m.group(2) and not m.group(4).endswith("/") and name not in endless:
+                if end := _END[name].search(page, at):
+                    at = end.end()
+                    pieces.append(" ")
+                else:
+                    endless.add(name)
+            continue
         if name == "a":
             in_link = 0 if m.group(2) else 1
         if name == "br":
