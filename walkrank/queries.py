@@ -15,6 +15,7 @@ from .oracle import EPS, SEED, Sql, draw, edges
 from .plans import cost, ids
 from .rng import geom_tail, geometric_column, geometric_lengths, walk_count
 from .rng import draw as spark_draw
+from .rounds import RoundStore
 from .sampling import alias_slots, alias_step, chunked_adjacency, chunked_step, extend_pairs, pick_by_interval, random_neighbor
 from .sources.tables import build_graph, click_pairs, hyperlink_edges, load_table
 from .streaming.edges import dedup, score_asof, window_pairs
@@ -444,6 +445,49 @@ def _cube_sql(q: Sql) -> str:
 for _name, _f, _s in (("topk_error_by_k", _error_by_k, _error_by_k_sql), ("topk_error_by_bucket", _error_by_bucket, _error_by_bucket_sql), ("topk_overlap", _overlap, _overlap_sql), ("max_abs_error", _max_abs, _max_abs_sql), ("error_cube", _cube, _cube_sql)):
     add(_name, on("clicks", _f), sql_on("clicks", _s))
 
+# The whole job: 10 sources per bucket, and a truth of 70 iterations. No SQL: the twins above hold fewer
+# sources and iterations.
+def _sample(g: Graph) -> DataFrame:
+    return RoundStore().cut(measures.sample_sources(g, 10, seed=SEED))
+
+
+def _whole(g: Graph) -> tuple[DataFrame, DataFrame, DataFrame]:
+    few = _sample(g)
+    store = RoundStore()
+    return few, _nine(store.cut(exact.ground_truth(g, few, EPS))), store.cut(scores.doubling_ppr(g, CONFIG))
+
+
+def _whole_by_k(g: Graph) -> DataFrame:
+    _, truth, guess = _whole(g)
+    return six(measures.topk_error(truth, guess, 10).withColumn("k", F.lit(10)).union(measures.topk_error(truth, guess, 100).withColumn("k", F.lit(100))), "err")
+
+
+def _whole_by_bucket(g: Graph) -> DataFrame:
+    few, truth, guess = _whole(g)
+    return six(measures.topk_error_by_bucket(truth, guess, 10, few), "err")
+
+
+def _whole_overlap(g: Graph) -> DataFrame:
+    _, truth, guess = _whole(g)
+    return six(measures.topk_overlap(truth, guess, 10), "overlap")
+
+
+def _whole_max_abs(g: Graph) -> DataFrame:
+    _, truth, guess = _whole(g)
+    return six(measures.max_abs_error(truth, guess), "worst")
+
+
+def _whole_cube(g: Graph) -> DataFrame:
+    few, truth, guess = _whole(g)
+    rounded = rounding.rounded_dp(g, EPS, 20)
+    return six(measures.error_cube(truth, {"walks": guess, "rounded": rounded.select("src", "node", "score")}, (10, 100), few), "err")
+
+
+add("ppr_truth_whole", on("clicks", lambda g: six(exact.ground_truth(g, _sample(g), EPS), "score")))
+add("ppr_power_whole", on("purchase", lambda g: six(exact.power_iteration(g, _sample(g), EPS), "score")))
+for _name, _f in (("topk_error_by_k", _whole_by_k), ("topk_error_by_bucket", _whole_by_bucket), ("topk_overlap", _whole_overlap), ("max_abs_error", _whole_max_abs), ("error_cube", _whole_cube)):
+    add(_name + "_whole", on("clicks", _f))
+
 # ---- uses ---------------------------------------------------------------------------------------
 
 
