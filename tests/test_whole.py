@@ -4,6 +4,7 @@ import numpy as np
 
 from walkrank import queries
 from walkrank.graph import Graph
+from walkrank.sources import tables
 
 
 def test_whole_sample_and_truth(spark):
@@ -24,3 +25,14 @@ def test_whole_sample_and_truth(spark):
 def test_whole_queries_are_registered():
     names = ["ppr_truth", "ppr_power", "topk_error_by_k", "topk_error_by_bucket", "topk_overlap", "max_abs_error", "error_cube"]
     assert all(f"{x}_whole" in queries.QUERIES and f"{x}_whole" not in queries.ORACLES for x in names)
+
+
+def test_registered_queries_refuse_no_size(spark, sf, monkeypatch):
+    seen = []
+    score = spark.range(1).selectExpr("id AS src", "id AS node", "1.0D AS score")
+    monkeypatch.setattr(queries, "build_graph", lambda s, d, graph: None)
+    monkeypatch.setattr(queries.exact, "dynamic_programming", lambda g, *a, **b: seen.append(b.get("max_nodes", 0)) or score)
+    queries.QUERIES["ppr_dp"](spark, sf)
+    monkeypatch.setattr(tables, "similarity_edges", lambda s, d, **b: seen.append(b.get("max_vectors", 0)) or spark.createDataFrame([(1, 2, 1.0), (2, 1, 1.0)], "src long, dst long, weight double"))
+    tables.build_graph(spark, sf, "similarity")
+    assert seen == [None, None]

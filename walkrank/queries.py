@@ -334,7 +334,7 @@ def _few(g: Graph) -> DataFrame:
 
 
 add("ppr_power", on("purchase", lambda g: six(exact.power_iteration(g, _few(g), EPS, 10), "score")), sql_on("purchase", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(2), 10)}"))
-add("ppr_dp", on("clicks", lambda g: six(exact.dynamic_programming(g, EPS, 12), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.dynamic(12)}"))
+add("ppr_dp", on("clicks", lambda g: six(exact.dynamic_programming(g, EPS, 12, max_nodes=None), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.dynamic(12)}"))
 add("ppr_truth", on("clicks", lambda g: six(exact.ground_truth(g, _few(g), EPS), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(2), 70)}"))
 add("ppr_rounded", on("clicks", lambda g: six(rounding.rounded_dp(g, EPS, 30), "score")), sql_on("clicks", lambda q: f"SELECT src, node, z, round(z * {(1 - EPS) ** 15!r}::DOUBLE, 6) AS score FROM {q.rounded(30)[-1]}"))
 

@@ -105,7 +105,7 @@ def benchdoc_pairs(spark: SparkSession, sf_dir: str, size: int = 8) -> DataFrame
     return d.join(b, "s").groupBy("a", "b").agg(F.count("*").alias("freq"))
 
 
-def similarity_edges(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2048, max_vectors: int = 1_000_000) -> DataFrame:
+def similarity_edges(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2048, max_vectors: int | None = 1_000_000) -> DataFrame:
     """Directed edges to the ``k`` nearest neighbours by exact cosine, in block pairs; the work is
     quadratic, so tables beyond ``max_vectors`` are refused."""
     import numpy as np
@@ -113,7 +113,7 @@ def similarity_edges(spark: SparkSession, sf_dir: str, k: int = 10, block: int =
 
     v = load_table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("id"), "embedding")
     n = v.count()
-    if n > max_vectors:
+    if max_vectors is not None and n > max_vectors:
         raise ValueError(f"{n} vectors exceed max_vectors = {max_vectors}")
     blocks = max(1, -(-n // block))
     v = v.withColumn("own", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
@@ -149,7 +149,7 @@ GRAPHS: dict[str, Callable[[SparkSession, str], Graph]] = {
     "benchdoc": lambda s, d: Graph.from_pairs(benchdoc_pairs(s, d), 1, "log2p1"),
     "hyperlink": lambda s, d: Graph.from_edges(hyperlink_edges(s, d)),
     "thread": lambda s, d: Graph.from_edges(thread_edges(s, d)),
-    "similarity": lambda s, d: Graph.from_edges(similarity_edges(s, d)),
+    "similarity": lambda s, d: Graph.from_edges(similarity_edges(s, d, max_vectors=None)),
 }
 
 
