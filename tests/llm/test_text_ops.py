@@ -1,14 +1,17 @@
 import itertools
 import math
+import random
 import re
 import zlib
 
 import numpy as np
 from walkrank import _tokenizer_assets
+import pyarrow as pa
 import pytest
 
 from tests.llm.fixtures import frame, rows, texts
 from walkrank.llm import decontamination, html_extract, hyperlang, packing, repetition, token_counts, toxicity
+from walkrank.llm.text import words_of
 
 WORD = re.compile("[^\\x20\\x09-\\x0D]+")
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -85,6 +88,21 @@ def test_packing_round_trip(spark):
         assert [x for r in pieces for x in r["ids"]] == want and pieces[0]["doc_tokens"] == len(want)
 
 
+def test_word_ids_of_odd_strings():
+    from tokenizers import Tokenizer
+
+    tok, r = Tokenizer.from_file(BPE), random.Random(5)
+    parts = [*"abzAZéÉàßİıΣσς.,;'’!?-_0912½<|>#日本語ＡＢ\u0301\u00ad\u200b\u1e9e\ufb01", "<|endoftext|>", "'s", "'LL", "..", ".,", "é.", "ß,", "İ.", "e\u0301."]
+    texts = [" ".join("".join(r.choice(parts) for _ in range(r.randrange(1, 9))) for _ in range(r.randrange(1, 5))) for _ in range(6000)]
+    known = packing.WordIds(BPE)
+    for _ in range(2):  # afresh, and remembered
+        ids, sizes = known.of(*words_of(pa.array(texts, pa.large_string())))
+        at = 0
+        for t, n in zip(texts, sizes.tolist()):
+            assert ids[at : at + n].tolist() == [*tok.encode(t, add_special_tokens=False).ids, packing.END_ID], t
+            at += n
+
+
 def test_packing_repeats_nulls_and_empty(spark):
     got = packing.pack(frame(spark), BPE, keep_ids=False)
     assert got.selectExpr("sum(length) s").first()["s"] >= len(rows())
@@ -214,12 +232,96 @@ def brute_distance(item, text):
     return min(row)
 
 
-def test_banded_distance():
+def as_text(t):
+    return "".join(map(chr, decontamination.normalized([t or ""])[0][:-1].tolist()))
+
+
+def brute_normalized(t):
+    return " ".join("".join(c.lower() if c.isascii() and c.isalnum() else c if ord(c) >= 128 else " " for c in t).split(" ")).strip(" ")
+
+
+def test_normalized_texts():
+    texts = ["", " \n", "A  b\x00-C. ", "É à\u00a0x", "日本 12%", "z"]
+    code, begin = decontamination.normalized(texts)
+    stops = [*begin[1:].tolist(), len(code)]
+    assert ["".join(map(chr, code[a : e - 1].tolist())) for a, e in zip(begin.tolist(), stops)] == [re.sub(" +", " ", brute_normalized(t)) for t in texts]
+
+
+def test_banded_alignment():
     r = np.random.default_rng(2)
-    for _ in range(200):
-        item, text = (bytes(r.integers(97, 100, n).astype(np.uint8).tolist()) for n in (12, 30))
-        d, _ = decontamination.banded_distance(item, text, 4)
-        assert d == min(brute_distance(item, text), 5)
+    for k in (0, 1, 2, 4):
+        items = [r.integers(97, 100, n).astype(np.uint32) for n in (12, 13, 9)]
+        for _ in range(60):
+            text = r.integers(97, 100, 30).astype(np.uint32)
+            # bands that together hold every diagonal: the best of them is the distance
+            got = {0: [], 1: [], 2: []}
+            for low in range(-2 * k - 2, 31, k + 1):
+                padded = np.concatenate((np.full(40, 1 << 20), text, np.full(80, 1 << 20))).astype(np.uint32)
+                regions = [padded[40 + low : 40 + low + len(x) + 2 * k + 2] for x in items]
+                for i, f in enumerate(decontamination.banded_alignments(items, regions, k)):
+                    if f:
+                        got[i].append((f[0], max(0, f[1] + low), min(30, f[2] + low)))
+            for i, x in enumerate(items):
+                want = brute_distance(x.tolist(), text.tolist())
+                assert (min(got[i])[0] if got[i] else k + 1) == min(want, k + 1)
+                if got[i]:
+                    e, start, end = min(got[i])
+                    assert whole_distance(x.tolist(), text[start:end].tolist()) == e
+
+
+def whole_distance(a, b):
+    row = list(range(len(b) + 1))
+    for i, c in enumerate(a, 1):
+        new = [i]
+        for j, d in enumerate(b, 1):
+            new.append(min(row[j - 1] + (c != d), row[j] + 1, new[-1] + 1))
+        row = new
+    return row[-1]
+
+
+def test_every_item_has_a_bound():
+    for rate in (0.0, 0.06, 0.15, 0.3):
+        for n in range(1, 400):
+            assert decontamination.gram_size(n, 10, rate) >= 1 and decontamination.bound(n, 10, rate) >= 1
+
+
+def edited(r, x, k):
+    """k edits of characters: changes, insertions and deletions."""
+    x = list(x)
+    for _ in range(k):
+        at = int(r.integers(0, len(x)))
+        kind = int(r.integers(0, 3))
+        if kind == 0:
+            x[at] = "q"
+        elif kind == 1:
+            x.insert(at, "éx"[int(r.integers(0, 2))])
+        else:
+            del x[at]
+    return "".join(x)
+
+
+def test_items_of_every_length_are_found(spark):
+    r = np.random.default_rng(6)
+    letters = list("abcdefgh éö")
+    items, data = [], []
+    for n in range(10, 61):
+        x = re.sub(" +", " ", "".join(r.choice(letters, n))).strip()
+        items.append((n, x))
+        for k in range(decontamination.budget(len(as_text(x))) + 2):
+            pre, post = ("".join(r.choice(letters, int(r.integers(0, 30)))) for _ in range(2))
+            data.append((len(data), f"{pre} {edited(r, x, k)} {post}", *[None] * 6))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(g["doc_id"], g["item_id"]): g for g in decontamination.contaminated(frame(spark, data), bench).collect()}
+    want = {}
+    for d, t, *_ in data:
+        text = as_text(t)
+        for i, x in items:
+            n = as_text(x)
+            if len(n) >= decontamination.Q and (e := brute_distance(n, text)) <= decontamination.budget(len(n)):
+                want[d, i] = e
+    assert len(want) > 100 and {k: g["edits"] for k, g in got.items() if len(as_text(dict(items)[k[1]])) >= decontamination.Q} == want
+    for (d, i), g in got.items():
+        assert whole_distance(as_text(dict(items)[i]), as_text(data[d][1])[g["start"] : g["end"]]) == g["edits"]
 
 
 def test_decontamination_matches_brute_force(spark):
@@ -234,24 +336,25 @@ def test_decontamination_matches_brute_force(spark):
         pre, post = (" ".join(word() for _ in range(int(r.integers(0, 40)))) for _ in range(2))
         data.append((k, f"{pre}, {''.join(x).upper()}! {post}" if k % 3 else pre + "\n" + post, *[None] * 6))
     data += [(100, None, *[None] * 6), (101, "a short, one", *[None] * 6), (102, "ashorter", *[None] * 6), (None, items[0], *[None] * 6)]
+    data += [(103, "filler " * 200_000 + items[1], *[None] * 6)]
     bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
-    want = set()
-    for d, t, *_ in data:
+    want = {(103, 1, 0)}
+    for d, t, *_ in data[:-1]:
         for i, x in enumerate(items):
             if x:
-                n, text = decontamination.normalized(x), decontamination.normalized(t or "")
+                n, text = as_text(x), as_text(t)
                 if len(n) < decontamination.Q:
-                    if b" " + n + b" " in b" " + text + b" ":
+                    if " " + n + " " in " " + text + " ":
                         want.add((d, i, 0))
                 elif (e := brute_distance(n, text)) <= decontamination.budget(len(n)):
                     want.add((d, i, e))
-    for block_bytes in (1 << 22, 60):
-        got = decontamination.contaminated(frame(spark, data), bench, block_bytes=block_bytes).collect()
+    for block_chars in (1 << 22, 60):
+        got = decontamination.contaminated(frame(spark, data), bench, block_chars=block_chars).collect()
         assert {(r["doc_id"], r["item_id"], r["edits"]) for r in got} == want
     assert len(want) > 10
     kept = decontamination.decontaminate(frame(spark, data), bench)
     bad = {d for d, _, _ in want}
-    assert sorted(str(r["doc_id"]) for r in kept.collect()) == sorted(str(d) for d, *_ in data if d is None or d not in bad)
+    assert sorted(str(r["doc_id"]) for r in kept.collect()) == sorted(str(d) for d, *_ in data if d not in bad)
     assert kept.columns == frame(spark).columns
     assert decontamination.contaminated(frame(spark, data), bench.where("false")).count() == 0
     assert decontamination.contaminated(frame(spark, []), bench).count() == 0
