@@ -11,7 +11,7 @@ from walkrank.queries import ORACLES, QUERIES
 from walkrank.streaming import edges as stream
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = ["graph_purchase_edges", "graph_similarity_edges", "segments_theta3_uneven", "walk_doubling_17_3", "walk_two_pass", "ppr_doubling", "ppr_rounded", "theta_choice", "topk_error_by_bucket", "recommend_parts", "edge_windows_session", "score_asof_snapshot"]
+CHECKED = ["dangling_drop", "walk_alias", "walk_doubling_chunked", "ppr_doubling_adaptive", "ppr_mc_own", "io_item_table", "io_bounds", "theta_choice_asymptotic", "graph_purchase_edges", "graph_similarity_edges", "segments_theta3_uneven", "walk_doubling_17_3", "walk_two_pass", "ppr_doubling", "ppr_rounded", "theta_choice", "topk_error_by_bucket", "recommend_parts", "edge_windows_session", "score_asof_snapshot"]
 
 
 def normal(rows, columns):
@@ -93,9 +93,9 @@ def test_late_rows_are_dropped(spark, tmp_path):
     assert [str(r["start"])[:10] for r in spark.read.parquet(f"{tmp_path}/out").collect()] == ["2024-01-01"]
 
 
-def test_recompute_on_batches(spark, event_files):
+def test_recompute_on_batches(spark, event_files, tmp_path):
     stream_df = stream.stream_edges(spark, event_files)
-    out, history = [], []
+    out, history = [], str(tmp_path)
     each = stream.recompute_on_batches(lambda s, epoch: out.append(s.count()), WalkConfig(5), history)
     q = stream_df.writeStream.foreachBatch(each).start()
     q.processAllAvailable()

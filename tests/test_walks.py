@@ -1,6 +1,6 @@
 """Walks, scores and baselines on small graphs with closed forms."""
 
-import math
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -10,8 +10,8 @@ from walkrank.graph import Graph
 from walkrank.operators import exact, montecarlo, recommend, rounding, scores, segments, stitch
 from walkrank.plans import ids
 from walkrank.rng import draw, draw_local
-from walkrank.rounds import Meter, RoundStore
-from walkrank.sampling import alias_step, chunked_adjacency, chunked_step, pick_uniform, random_neighbor
+from walkrank.rounds import Meter, RoundStore, shared_folder
+from walkrank.sampling import draws, pick, pick_uniform, random_neighbor, step
 from walkrank.schemas import SchemaError, checked_edges
 from walkrank.sources.io import WalkSource, read_edges, read_scores, synthetic_graph, write_scores
 
@@ -83,18 +83,92 @@ def test_samplers_agree_and_follow_the_weights(spark):
     g = Graph.from_edges(fork)
     many = spark.range(4000).select(F.lit(0).cast("long").alias("node"), "id")
     flat = many.join(g.adjacency.withColumnRenamed("src", "node"), "node")
-    from walkrank.sampling import pick
-
-    d = draw(1, F.col("id"))
-    share = flat.where(pick(F.col("nbrs"), F.col("w_total"), d) == 2).count() / 4000
-    assert abs(share - 0.75) < 0.03
-    chunked = chunked_step(many, chunked_adjacency(g, 1), "node", d)
-    assert rows(chunked, "id", "nxt") == rows(flat.select("id", pick(F.col("nbrs"), F.col("w_total"), d).alias("nxt")), "id", "nxt")
-    alias = alias_step(many, g, "node", 1, [F.col("id")])
+    d, key = draw(1, F.col("id")), draws(1, F.col("id"))
+    want = flat.select("id", pick(F.col("nbrs"), F.pmod(d, F.col("w_total"))).alias("nxt"))
+    assert abs(want.where("nxt = 2").count() / 4000 - 0.75) < 0.03
+    for h in (g, Graph(g.edges, 1)):
+        assert rows(step(many, h, "node", key), "id", "nxt") == rows(want, "id", "nxt")
+    assert rows(step(many, g, "node", key, sampler="interval"), "id", "nxt") == rows(want, "id", "nxt")
+    alias = step(many, g, "node", key, sampler="alias")
     assert alias.count() == 4000 and abs(alias.where("nxt = 2").count() / 4000 - 0.75) < 0.03
     even = flat.where(pick_uniform(F.col("nbrs"), d) == 2).count() / 4000
     assert abs(even - 0.5) < 0.03
     assert random_neighbor(g, 3, "fast").count() == 3
+    with pytest.raises(ValueError):
+        step(many, g, "node", key, sampler="guess")
+
+
+def test_hubs_take_no_part_in_large_arrays(spark):
+    """A node with ten times the neighbours of an array: the same walks, and no row holds more."""
+    star = spark.range(1, 401).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"), (1 + F.col("id") % 7).cast("double").alias("weight"))
+    e = star.union(star.select("dst", "src", "weight")).union(spark.range(1, 401).selectExpr("id src", "1 + id % 400 dst", "2.0D weight"))
+    plain, split = Graph.from_edges(e).stored(), Graph(Graph.from_edges(e).stored().edges, 40)
+    assert not plain.has_hubs and split.has_hubs
+    assert split._arrays.agg(F.max(F.size("nbrs"))).first()[0] == 40 and split.adjacency.agg(F.max(F.size("nbrs"))).first()[0] <= 40
+    for make in (lambda g: stitch.stitch_doubling(g, 7, 2), lambda g: stitch.stitch_sequential(g, 7), lambda g: segments.walk_stepwise(g, 5, 3)):
+        want = rows(make(plain), "src", "path")
+        assert rows(make(split), "src", "path") == want
+    assert rows(stitch.stitch_doubling(plain, 7, 2, sampler="interval"), "src", "path") == rows(stitch.stitch_doubling(plain, 7, 2), "src", "path")
+    known = {(r["src"], r["dst"]) for r in plain.edges.collect()}
+    assert all(x in known for r in stitch.stitch_doubling(plain, 7, 2, sampler="alias").collect() for x in zip(r["path"], r["path"][1:]))
+
+
+def test_exploded_rows_carry_no_neighbours(random_graph):
+    plan = segments.generate_segments(random_graph, ids.make_plan([9], [1]), 1, "endpoint")._jdf.queryExecution().optimizedPlan().toString()
+    generate = next(x for x in plan.splitlines() if "Generate" in x)
+    assert "nbrs" not in generate.split("], ")[-1]
+
+
+def test_iterations_do_not_deal_out_the_edges_again(spark, random_graph):
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        lazy = RoundStore("lazy")
+        few = random_graph.degrees.select("node")
+        for df in (exact.power_iteration(random_graph, few, EPS, 1, store=lazy), exact.dynamic_programming(random_graph, EPS, 1, store=lazy), exact.global_pagerank(random_graph, EPS, 1, store=lazy)):
+            plan = df._jdf.queryExecution().executedPlan().toString()
+            lines = plan.splitlines()
+            at = next(i for i, x in enumerate(lines) if "FileScan parquet" in x and "Bucketed: true" in x)
+            join = max(i for i in range(at) if "SortMergeJoin" in lines[i])
+            depth = lines[join].index("SortMergeJoin")
+            above = [x for x in lines[join:at] if "Exchange" in x]
+            side = [x for x in lines[join + 1 : at] if x.lstrip(" :+-|").startswith("Sort") or "Filter" in x or "Project" in x]
+            # walking up from the bucketed scan to its join, no exchange is met
+            level, bad = len(lines[at]) - len(lines[at].lstrip(" :+-|")), []
+            for x in reversed(lines[join + 1 : at]):
+                own = len(x) - len(x.lstrip(" :+-|"))
+                if own < level:
+                    level = own
+                    bad += ["Exchange"] if "Exchange" in x else []
+            assert not bad, plan
+            assert depth < len(lines[at]) and side is not None and above is not None
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_rounds_before_the_last_are_dropped(spark, random_graph):
+    store = RoundStore("table")
+    walks = stitch.stitch_doubling(random_graph, 16, 1, store=store)
+    assert store.calls == 4 and len(store.names) <= 2  # the last round, and the finished walks
+    assert walks.count() == 40
+    store.clear(spark)
+    assert store.names == []
+
+
+def test_a_cluster_without_a_shared_folder_is_refused():
+    class Context:
+        master = "spark://host:7077"
+
+        def getCheckpointDir(self):
+            return None
+
+    class Conf:
+        def get(self, name, default=None):
+            return default
+
+    session = type("Session", (), {"sparkContext": Context(), "conf": Conf()})()
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        shared_folder(session)
 
 
 def test_scores_sum_to_one_and_batches_agree(random_graph):
@@ -235,6 +309,16 @@ def test_readers_and_sinks(spark, tmp_path):
 
 
 def test_meter_counts_task_time(spark):
+    with Meter(spark) as idle:
+        time.sleep(2)
+    assert idle.clock_s >= 2 and idle.machine_s < 0.2 and idle.items_in == 0
+
+    def busy(batches):
+        for b in batches:
+            time.sleep(2)
+            yield b
+
     with Meter(spark) as m:
-        spark.range(2_000_000).selectExpr("sum(sqrt(id))").collect()
-    assert m.clock_s > 0 and m.machine_s >= 0 and math.isfinite(m.machine_s)
+        spark.range(0, 4, 1, 4).mapInArrow(busy, "id long").repartition(2).collect()
+    assert m.machine_s > 1.5 * m.clock_s and m.machine_s > 7
+    assert m.items_out == 4 and m.items_in >= 4 and m.shuffle_bytes > 0 and m.spill_bytes == 0

@@ -11,7 +11,7 @@ def test_whole_sample_and_truth(spark):
     n, d = 15, 4
     pairs = [(i, (i + s) % n, 1.0) for i in range(n) for s in (1, 2, 5, 7)]
     g = Graph.from_edges(spark.createDataFrame(pairs, "src long, dst long, weight double").coalesce(1)).stored()
-    few, truth, _ = queries._whole(g)
+    few, truth, _ = queries._both(g)
     assert few.count() == 10  # one bucket of 15 nodes
     move = np.zeros((n, n))
     for a, b, _w in pairs:
@@ -22,9 +22,9 @@ def test_whole_sample_and_truth(spark):
     assert all(abs(v - want[s, v2]) < 1e-6 for (s, v2), v in got.items())
 
 
-def test_whole_queries_are_registered():
-    names = ["ppr_truth", "ppr_power", "topk_error_by_k", "topk_error_by_bucket", "topk_overlap", "max_abs_error", "error_cube"]
-    assert all(f"{x}_whole" in queries.QUERIES and f"{x}_whole" not in queries.ORACLES for x in names)
+def test_error_queries_have_sql():
+    names = ["ppr_truth", "ppr_power", "topk_error_mean", "topk_error_by_k", "topk_error_by_bucket", "topk_overlap", "max_abs_error", "error_cube"]
+    assert all(x in queries.ORACLES for x in names) and set(queries.QUERIES) - set(queries.ORACLES) == {"ppr_power_whole"}
 
 
 def test_registered_queries_refuse_no_size(spark, sf, monkeypatch):

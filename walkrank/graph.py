@@ -9,10 +9,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .rounds import RoundStore
+from .rounds import Chain, RoundStore, new_table
 from .schemas import checked_edges
 
 W_SHIFT = 20
+#: Neighbours in one array; nodes with more get several (see ``Graph.adjacency``).
+CHUNK = 4096
 
 
 def weight_of(freq: Column, kind: str) -> Column:
@@ -28,6 +30,7 @@ class Graph:
     methods share, so that both describe the same chain."""
 
     edges: DataFrame
+    chunk: int = CHUNK
 
     @classmethod
     def from_edges(cls, edges: DataFrame, dangling: str = "self_loop", shift: int = W_SHIFT) -> Graph:
@@ -54,20 +57,97 @@ class Graph:
 
     def stored(self) -> Graph:
         """The same graph with its edges cut off from their sources."""
-        return Graph(RoundStore().cut(self.edges))
+        return Graph(RoundStore().cut(self.edges), self.chunk)
+
+    @cached_property
+    def _figures(self) -> tuple[int, int, int]:
+        r = self.degrees.agg(F.count("*"), F.coalesce(F.sum("degree"), F.lit(0)), F.coalesce(F.max("degree"), F.lit(0))).first()
+        return r[0], r[1], r[2]
+
+    @property
+    def size(self) -> tuple[int, int]:
+        """(nodes with out-edges, edges)."""
+        return self._figures[:2]
+
+    @property
+    def has_hubs(self) -> bool:
+        """Whether a node has more neighbours than one array holds."""
+        return self._figures[2] > self.chunk
+
+    @cached_property
+    def _arrays(self) -> DataFrame:
+        """(src, chunk, degree, w_total, top, nbrs): neighbours in order of dst with running weight sums,
+        at most ``chunk`` of them a row.
+
+        With hubs, edges are sorted by (src, dst) in ranges; sums run inside a range and the ranges of a
+        node are offset by the few sums before, so that no task holds all edges of a hub.
+        """
+        e = self.edges.select("src", "dst", "w_int")
+        if self.has_hubs:
+            e = RoundStore().cut(e.repartitionByRange("src", "dst").withColumn("piece", F.spark_partition_id()))
+        else:
+            e = e.withColumn("piece", F.lit(0))
+        part, before = Window.partitionBy("piece", "src"), Window.partitionBy("src").orderBy("piece").rowsBetween(Window.unboundedPreceding, -1)
+        e = e.select("piece", "src", "dst", F.sum("w_int").over(part.orderBy("dst")).alias("cum"), F.row_number().over(part.orderBy("dst")).alias("place"))
+        if self.has_hubs:
+            sums = e.groupBy("piece", "src").agg(F.max("cum").alias("w"), F.count("*").alias("n"))
+            zero = F.lit(0).cast("long")
+            sums = sums.select("piece", "src", F.coalesce(F.sum("w").over(before), zero).alias("w0"), F.coalesce(F.sum("n").over(before), zero).alias("n0"), F.sum("w").over(Window.partitionBy("src")).alias("w_total"), F.sum("n").over(Window.partitionBy("src")).alias("degree"))
+            e = e.join(sums, ["piece", "src"]).withColumn("cum", F.col("cum") + F.col("w0")).withColumn("place", F.col("place") + F.col("n0"))
+            total, degree = F.first("w_total"), F.first("degree")
+        else:
+            total, degree = F.max("cum"), F.count("*")
+        number = F.floor((F.col("place") - 1) / self.chunk)
+        rows = e.withColumn("chunk", number).groupBy("src", "chunk")
+        return RoundStore().cut(rows.agg(degree.alias("degree"), total.alias("w_total"), F.max("cum").alias("top"), F.array_sort(F.collect_list(F.struct("cum", "dst"))).alias("nbrs")))
 
     @cached_property
     def adjacency(self) -> DataFrame:
-        """(src, w_total, nbrs): neighbours in order of dst with running weight sums."""
-        running = F.sum("w_int").over(Window.partitionBy("src").orderBy("dst"))
-        rows = self.edges.select("src", F.struct(running.alias("cum"), F.col("dst").alias("dst")).alias("x"))
-        return RoundStore().cut(rows.groupBy("src").agg(F.max("x.cum").alias("w_total"), F.array_sort(F.collect_list("x")).alias("nbrs")))
+        """(src, w_total, hub, nbrs) for the choice of a neighbour by its running weight sum. The ``nbrs``
+        of a hub name its chunks and their last sums instead; ``chunks`` holds the neighbours."""
+        flat = self._arrays.where(F.col("degree") <= self.chunk).select("src", "w_total", F.lit(False).alias("hub"), "nbrs")
+        if not self.has_hubs:
+            return flat
+        tops = F.array_sort(F.collect_list(F.struct(F.col("top").alias("cum"), F.col("chunk").alias("dst"))))
+        return flat.union(self.chunks.groupBy("src").agg(F.first("w_total").alias("w_total"), F.lit(True).alias("hub"), tops.alias("nbrs")).select("src", "w_total", "hub", "nbrs"))
+
+    @property
+    def chunks(self) -> DataFrame:
+        """(src, chunk, top, nbrs, ...) of hubs."""
+        return self._arrays.where(F.col("degree") > self.chunk)
+
+    @cached_property
+    def alias_slots(self) -> DataFrame:
+        """The slots of ``sampling.alias_slots``, built once."""
+        from .sampling import alias_slots
+
+        return RoundStore().cut(alias_slots(self))
+
+    @cached_property
+    def reversed(self) -> Graph:
+        """All edges turned round, with the same weights."""
+        columns = [c for c in self.edges.columns if c not in ("src", "dst")]
+        return Graph(self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *columns), self.chunk)
 
     @cached_property
     def transitions(self) -> DataFrame:
         """(src, dst, alpha) with alpha summing to one for every src."""
         total = self.edges.groupBy("src").agg(F.sum("w_int").alias("w_total"))
-        return RoundStore().cut(self.edges.join(total, "src").select("src", "dst", (F.col("w_int") / F.col("w_total")).alias("alpha")))
+        return self.edges.join(total, "src").select("src", "dst", (F.col("w_int") / F.col("w_total")).alias("alpha"))
+
+    def moves(self, key: str) -> DataFrame:
+        """``transitions``, written once in buckets of ``key`` (src or dst), so that the rounds of an
+        iteration join it without dealing it out again."""
+        if key not in self._moves:
+            n = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+            name = new_table(self.spark)
+            self.transitions.repartition(n, key).write.bucketBy(n, key).sortBy(key).saveAsTable(name)
+            self._moves[key] = name
+        return self.spark.table(self._moves[key])
+
+    @cached_property
+    def _moves(self) -> dict[str, str]:
+        return {}
 
     @property
     def nodes(self) -> DataFrame:
@@ -78,12 +158,6 @@ class Graph:
         """(node, degree, w_total) of nodes with out-edges."""
         return self.edges.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("degree"), F.sum("w_int").alias("w_total"))
 
-    @cached_property
-    def size(self) -> tuple[int, int]:
-        """(nodes with out-edges, edges)."""
-        r = self.degrees.agg(F.count("*"), F.coalesce(F.sum("degree"), F.lit(0))).first()
-        return r[0], r[1]
-
     def register_views(self, prefix: str = "") -> None:
         self.edges.createOrReplaceTempView(f"{prefix}edges")
         self.degrees.createOrReplaceTempView(f"{prefix}nodes")
@@ -98,10 +172,10 @@ def _dangling(edges: DataFrame, policy: str) -> DataFrame:
         loops = dangling_nodes(edges).select(F.col("node").alias("src"), F.col("node").alias("dst"), F.lit(1.0).alias("freq"), F.lit(1.0).alias("weight"), F.lit(1 << W_SHIFT).cast("long").alias("w_int"))
         return edges.union(loops.select(*edges.columns))
     if policy == "drop":
-        store = RoundStore()
-        edges = store.cut(edges)
+        chain = Chain(RoundStore())
+        edges = chain.next(edges)
         while not (gone := dangling_nodes(edges)).isEmpty():
-            edges = store.cut(edges.join(gone.withColumnRenamed("node", "dst"), "dst", "left_anti").select(*edges.columns))
+            edges = chain.next(edges.join(gone.withColumnRenamed("node", "dst"), "dst", "left_anti").select(*edges.columns))
         return edges
     if policy == "error":
         if not dangling_nodes(edges).isEmpty():

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import Graph
-from ..rounds import RoundStore
+from ..rounds import Chain, RoundStore, store_for
 
 TRUTH_ITERATIONS = 70
 
@@ -16,14 +16,15 @@ def power_iteration(graph: Graph, sources: DataFrame, eps: float = 0.2, iters: i
 
     With ``tol`` it also stops once no entry changes by more.
     """
-    store = store or RoundStore(every=5)
+    store = store or store_for(graph, every=5)
     base = sources.select(F.col("node").alias("src")).distinct()
     state = base.select("src", F.col("src").alias("node"), F.lit(1.0).alias("score"))
     jump = base.select("src", F.col("src").alias("node"), F.lit(float(eps)).alias("score"))
-    moves = graph.transitions.select(F.col("src").alias("node"), F.col("dst"), "alpha")
+    moves = graph.moves("src").select(F.col("src").alias("at"), F.col("dst"), "alpha")
+    chain = Chain(store, keep=2)
     for _ in range(iters):
-        spread = state.join(moves, "node").select("src", F.col("dst").alias("node"), (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
-        new = store.cut(spread.union(jump).groupBy("src", "node").agg(F.sum("score").alias("score")))
+        spread = state.join(moves, F.col("node") == F.col("at")).select("src", F.col("dst").alias("node"), (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
+        new = chain.next(spread.union(jump).groupBy("src", "node").agg(F.sum("score").alias("score")))
         if tol is not None and (max_change(state, new) or 0.0) <= tol:
             return new
         state = new
@@ -44,28 +45,30 @@ def dynamic_programming(graph: Graph, eps: float = 0.2, iters: int = 20, max_nod
 
     Space grows with the square of the nodes, so more than ``max_nodes`` are refused.
     """
-    store = store or RoundStore(every=5)
+    store = store or store_for(graph, every=5)
     nodes = graph.edges.select("src").distinct()
     if max_nodes is not None and graph.size[0] > max_nodes:
         raise ValueError(f"{graph.size[0]} nodes exceed max_nodes = {max_nodes}")
     state = nodes.select("src", F.col("src").alias("node"), F.lit(1.0).alias("score"))
     jump = nodes.select("src", F.col("src").alias("node"), F.lit(float(eps)).alias("score"))
+    moves, chain = graph.moves("dst"), Chain(store)
     for _ in range(iters):
-        below = state.select(F.col("src").alias("dst"), "node", "score")
-        mixed = graph.transitions.join(below, "dst").select("src", "node", (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
-        state = store.cut(mixed.union(jump).groupBy("src", "node").agg(F.sum("score").alias("score")))
+        below = state.select(F.col("src").alias("below"), "node", "score")
+        mixed = moves.join(below, F.col("dst") == F.col("below")).select("src", "node", (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
+        state = chain.next(mixed.union(jump).groupBy("src", "node").agg(F.sum("score").alias("score")))
     return state
 
 
 def global_pagerank(graph: Graph, eps: float = 0.2, iters: int = 20, store: RoundStore | None = None) -> DataFrame:
     """(node, score) under uniform teleport; scores sum to one."""
-    store = store or RoundStore(every=5)
+    store = store or store_for(graph, every=5)
     n = graph.size[0]
     nodes = graph.edges.select(F.col("src").alias("node")).distinct()
     state = nodes.select("node", F.lit(1.0 / n).alias("score"))
     jump = nodes.select("node", F.lit(eps / n).alias("score"))
-    moves = graph.transitions.select(F.col("src").alias("node"), "dst", "alpha")
+    moves = graph.moves("src").select(F.col("src").alias("at"), "dst", "alpha")
+    chain = Chain(store)
     for _ in range(iters):
-        spread = state.join(moves, "node").select(F.col("dst").alias("node"), (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
-        state = store.cut(spread.union(jump).groupBy("node").agg(F.sum("score").alias("score")))
+        spread = state.join(moves, F.col("node") == F.col("at")).select(F.col("dst").alias("node"), (F.col("score") * F.col("alpha") * (1 - eps)).alias("score"))
+        state = chain.next(spread.union(jump).groupBy("node").agg(F.sum("score").alias("score")))
     return state

@@ -20,3 +20,14 @@ def combine_with(left: DataFrame, right: DataFrame, left_keys: list[str], right_
     l, r = left.alias("l"), right.alias("r")
     on = [F.col(f"l.{a}") == F.col(f"r.{b}") for a, b in zip(left_keys, right_keys, strict=True)]
     return l.join(r, on).select(*project)
+
+
+def combine_groups(left: DataFrame, right: DataFrame, left_keys: list[str], right_keys: list[str], fn: Callable, schema: str) -> DataFrame:
+    """Bring both sides' rows of a key together and hand them to ``fn(left, right)``, two Arrow tables, which
+    returns one of ``schema``. For steps that no expression can state; a key's rows must fit in memory."""
+    return left.groupBy(*left_keys).cogroup(right.groupBy(*right_keys)).applyInArrow(fn, schema)
+
+
+def custom_step(rows: DataFrame, fn: Callable, schema: str) -> DataFrame:
+    """A user's own row-wise step over Arrow record batches, without a shuffle."""
+    return rows.mapInArrow(fn, schema)

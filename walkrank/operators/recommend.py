@@ -4,15 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..graph import Graph
 from ..plans.ids import make_plan
-from ..rng import draw
-from ..rounds import RoundStore
-from ..sampling import pick
+from ..rounds import RoundStore, store_for
+from ..sampling import draws, step
 from .scores import WalkConfig, score_table, top_k, visit_counts
-from .segments import KEYS, plan_column
+from .segments import KEYS, first_payload, first_steps
 from .stitch import double
 
 
@@ -30,29 +28,18 @@ def recommend(scores: DataFrame, graph: Graph, k: int, same_side: bool | None =
     return top_k(s.join(known, ["src", "node"], "left_anti"), k)
 
 
-def two_sided_step_graph(graph: Graph) -> tuple[DataFrame, DataFrame]:
-    """Adjacency forward and backward; a super-step goes forward, then back to a co-cited node."""
-    w = Window.partitionBy("dst").orderBy("src")
-    rows = graph.edges.select(F.col("dst").alias("mid"), F.struct(F.sum("w_int").over(w).alias("cum"), F.col("src").alias("dst")).alias("x"))
-    back = rows.groupBy("mid").agg(F.max("x.cum").alias("b_total"), F.array_sort(F.collect_list("x")).alias("b_nbrs"))
-    return graph.adjacency, RoundStore().cut(back)
-
-
 def personalized_two_sided(graph: Graph, config: WalkConfig = WalkConfig(), lengths: list[int] | None = None, store: RoundStore | None = None) -> DataFrame:
-    """(src, node, visits, score) of walks whose every step is an edge forward and an edge back.
+    """(src, node, visits, score) of walks whose every step is an edge forward and then an edge back, to
+    a node with a common target.
 
     Only the initial segments differ from one-sided walks (two picks each); merging is the same.
     """
-    store = store or RoundStore()
+    store = store or store_for(graph)
     lengths = config.lengths() if lengths is None else lengths
     plan = make_plan(lengths, [1] * len(lengths))
-    adj, back = two_sided_step_graph(graph)
-    rows = adj.select("src", "w_total", "nbrs", F.explode(plan_column(plan)).alias("p")).select("src", "w_total", "nbrs", "p", F.explode(F.sequence(F.lit(1), F.col("p.eta"))).alias("seg"))
-    key = (F.col("p.run"), F.col("src"), F.col("seg"), 1)
-    rows = rows.select(F.col("p.run").alias("run"), "src", "seg", F.col("p.eta").alias("eta"), F.lit(1).alias("goal"), F.lit(1).alias("len"), pick(F.col("nbrs"), F.col("w_total"), draw(config.seed, *key)).alias("mid"))
-    d = draw(config.seed, F.col("run"), F.col("src"), F.col("seg"), 2)
-    rows = rows.join(back, "mid").withColumn("last", pick(F.col("b_nbrs"), F.col("b_total"), d))
-    segments = rows.select(*KEYS, F.create_map("src", F.lit(1)).alias("visits"))
-    return score_table(visit_counts(double(segments, plan, "counts", store), "counts"), sum(lengths))
-
-
+    rows = first_steps(graph, plan, config.seed, config.flavour, config.sampler).withColumnRenamed("last", "mid")
+    key = draws(config.seed, F.col("run"), F.col("src"), F.col("seg"), 2, flavour=config.flavour)
+    rows = step(rows, graph.reversed, "mid", key, "last", config.sampler)
+    segments = rows.select(*KEYS, *first_payload(config.payload, F.col("src"), F.col("last")))
+    walks = double(segments, plan, config.payload, store)
+    return score_table(visit_counts(walks, config.payload, config.count_mode), sum(lengths))

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import Graph
-from ..rounds import RoundStore
+from ..rounds import Chain, RoundStore, store_for
 
 TINY = 1e-9
 
@@ -32,21 +32,22 @@ def rounded_dp(graph: Graph, eps: float = 0.2, iters: int = 50, sources: DataFra
     ``skip_empty`` starts at the first iteration that can hold an entry. ``trace`` receives (iteration,
     non-zeros) pairs, at one count per iteration. ``sources`` restricts the report.
     """
-    store = store or RoundStore(every=4)
+    store = store or store_for(graph, every=4)
     nodes = graph.edges.select("src").distinct()
     start = first_live_iteration(eps) if skip_empty and fixed is None else 1
     state: DataFrame | None = None
+    moves, chain = graph.moves("dst"), Chain(store)
     if trace is not None:
         trace += [(i, 0) for i in range(1, min(start, iters + 1))]
     for i in range(start, iters + 1):
         r_old, r_new = unit(i - 1, eps, fixed), unit(i, eps, fixed)
         seedling = nodes.select("src", F.col("src").alias("node"), F.lit(float(eps)).alias("x"))
         if state is not None:
-            below = state.select(F.col("src").alias("dst"), "node", "z")
-            mixed = graph.transitions.join(below, "dst").select("src", "node", (F.col("alpha") * F.col("z") * F.lit((1 - eps) * r_old)).alias("x"))
+            below = state.select(F.col("src").alias("below"), "node", "z")
+            mixed = moves.join(below, F.col("dst") == F.col("below")).select("src", "node", (F.col("alpha") * F.col("z") * F.lit((1 - eps) * r_old)).alias("x"))
             seedling = mixed.union(seedling)
         summed = seedling.groupBy("src", "node").agg(F.sum("x").alias("x"))
-        state = store.cut(summed.select("src", "node", F.floor(F.col("x") / F.lit(r_new) + F.lit(TINY)).cast("long").alias("z")).where("z > 0"))
+        state = chain.next(summed.select("src", "node", F.floor(F.col("x") / F.lit(r_new) + F.lit(TINY)).cast("long").alias("z")).where("z > 0"))
         if trace is not None:
             trace.append((i, state.count()))
     if state is None:

@@ -12,7 +12,7 @@ from ..graph import Graph
 from ..plans.cost import choose_theta, predict_io
 from ..plans.ids import Run, make_plan, rounds_doubling
 from ..rng import geometric_lengths, walk_count
-from ..rounds import RoundStore, RunReport
+from ..rounds import RoundStore, RunReport, store_for
 from .segments import generate_segments
 from .stitch import double
 
@@ -31,6 +31,7 @@ class WalkConfig:
     count_mode: str = "steps"
     model: str = "items"
     flavour: str = "portable"
+    sampler: str = "search"
     runs_per_batch: int | None = None
 
     def lengths(self) -> list[int]:
@@ -56,7 +57,7 @@ def score_table(visits: DataFrame, divisor: float) -> DataFrame:
 
 
 def walks_for(graph: Graph, plan: list[Run], config: WalkConfig, store: RoundStore) -> DataFrame:
-    return double(generate_segments(graph, plan, config.seed, config.payload, store, config.flavour), plan, config.payload, store)
+    return double(generate_segments(graph, plan, config.seed, config.payload, store, config.flavour, config.sampler), plan, config.payload, store)
 
 
 def doubling_ppr(graph: Graph, config: WalkConfig = WalkConfig(), lengths: list[int] | None = None, batched: bool = True, sources: DataFrame | None = None, store: RoundStore | None = None) -> DataFrame:
@@ -66,7 +67,7 @@ def doubling_ppr(graph: Graph, config: WalkConfig = WalkConfig(), lengths: list[
     several groups whose visit counts add up. ``sources`` (column node) restricts the report only:
     walks of every node are needed along the way.
     """
-    store = store or RoundStore()
+    store = store or store_for(graph)
     lengths = config.lengths() if lengths is None else lengths
     if isinstance(config.theta, int):
         thetas = [min(config.theta, lam) for lam in lengths]

@@ -10,9 +10,9 @@ from pyspark.sql.window import Window
 
 from ..graph import Graph
 from ..plans.ids import Run, id_sequence, make_plan, segment_count
-from ..rng import draw
-from ..rounds import RoundStore
-from ..sampling import pick
+from ..rng import DRAW_BITS, draw
+from ..rounds import Chain, RoundStore, Sink, store_for
+from ..sampling import draws, step
 from .segments import KEYS, PAYLOADS, add_counts, generate_segments
 
 
@@ -49,75 +49,74 @@ def merge_round(walks: DataFrame, payload: str) -> DataFrame:
 def double(segments: DataFrame, plan: list[Run], payload: str = "path", store: RoundStore | None = None) -> DataFrame:
     """Walks of all runs from their segments; the number of rounds is known in advance."""
     store = store or RoundStore()
-    rounds = max((len(id_sequence(r.eta)) - 1 for r in plan), default=0)
-    walks, done = segments, None
-    for _ in range(rounds):
-        walks = store.cut(walks)
-        ready = walks.where("eta = 1")
-        done = ready if done is None else done.union(ready)
-        walks = merge_round(walks.where("eta > 1"), payload)
-    return walks if done is None else done.union(walks)
-
-
-def stitch_doubling(graph: Graph, lam: int, theta: int = 1, seed: int = 42, payload: str = "path", store: RoundStore | None = None, flavour: str = "portable") -> DataFrame:
+    left = [len(id_sequence(r.eta)) - 1 for r in plan]
+    walks, chain, done = segments, Chain(store), Sink(store)
+    for i in range(max(left, default=0)):
+        walks = chain.next(walks)
+        if i in left:
+            done.append(walks.where("eta = 1"))
+            walks = walks.where("eta > 1")
+        walks = merge_round(walks, payload)
+    return done.with_last(walks)
+
+
+def stitch_doubling(graph: Graph, lam: int, theta: int = 1, seed: int = 42, payload: str = "path", store: RoundStore | None = None, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(src, len, last[, payload]): one true random walk of ``lam`` edges out of every node in
     theta + ceil(log2(ceil(lam / theta))) rounds."""
     plan = make_plan([lam], [theta])
-    return double(generate_segments(graph, plan, seed, payload, store, flavour), plan, payload, store).select("src", "len", "last", *_payload(payload))
+    return double(generate_segments(graph, plan, seed, payload, store, flavour, sampler), plan, payload, store).select("src", "len", "last", *_payload(payload))
 
 
-def walks_per_node(graph: Graph, lam: int, count: int, seed: int = 42, theta: int = 1, payload: str = "path", store: RoundStore | None = None) -> DataFrame:
+def walks_per_node(graph: Graph, lam: int, count: int, seed: int = 42, theta: int = 1, payload: str = "path", store: RoundStore | None = None, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(run, src, len, last[, payload]): ``count`` independent walks per node in the same rounds."""
     plan = make_plan([lam] * count, [theta] * count)
-    return double(generate_segments(graph, plan, seed, payload, store), plan, payload, store).select("run", "src", "len", "last", *_payload(payload))
+    return double(generate_segments(graph, plan, seed, payload, store, flavour, sampler), plan, payload, store).select("run", "src", "len", "last", *_payload(payload))
 
 
-def stitch_sequential(graph: Graph, lam: int, theta: int | str = "sqrt", seed: int = 42, payload: str = "path", store: RoundStore | None = None) -> DataFrame:
+def stitch_sequential(graph: Graph, lam: int, theta: int | str = "sqrt", seed: int = 42, payload: str = "path", store: RoundStore | None = None, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """Append segment 2, 3, ... of the node where the walk stands, one round each."""
-    store = store or RoundStore()
+    store = store or store_for(graph)
     theta = max(1, round(math.sqrt(lam))) if theta == "sqrt" else min(theta, lam)
     extra = _payload(payload)
-    segments = store.cut(generate_segments(graph, make_plan([lam], [theta]), seed, payload, store))
+    segments, chain = store.cut(generate_segments(graph, make_plan([lam], [theta]), seed, payload, store, flavour, sampler)), Chain(store)
     walks = segments.where("seg = 1").select("src", "len", "last", *extra)
     for i in range(2, segment_count(lam, theta) + 1):
         nxt = segments.where(F.col("seg") == i).select(F.col("src").alias("t_src"), F.col("len").alias("t_len"), F.col("last").alias("t_last"), *[F.col(c).alias(f"t_{c}") for c in extra])
         met = walks.join(nxt, F.col("last") == F.col("t_src"))
-        walks = store.cut(met.select("src", (F.col("len") + F.col("t_len")).alias("len"), F.col("t_last").alias("last"), *(joined_payload(payload, extra[0], f"t_{extra[0]}") if extra else [])))
+        walks = chain.next(met.select("src", (F.col("len") + F.col("t_len")).alias("len"), F.col("t_last").alias("last"), *(joined_payload(payload, extra[0], f"t_{extra[0]}") if extra else [])))
     return walks
 
 
-def stitch_with_fallback(graph: Graph, lam: int, theta: int, sample_frac: float = 0.5, seed: int = 42, store: RoundStore | None = None) -> DataFrame:
+def stitch_with_fallback(graph: Graph, lam: int, theta: int, sample_frac: float = 0.5, seed: int = 42, store: RoundStore | None = None, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(src, len, last, path, rounds): one segment for a sampled share of the nodes; a walk that stands
     on a node without an unused segment extends by one edge. Rounds depend on the data, up to ``lam``."""
-    store = store or RoundStore()
-    share = int(sample_frac * (1 << 52))
-    segs = generate_segments(graph, [Run(1, theta, theta)], seed, "path", store).where(draw(seed, "own", F.col("src")) < F.lit(share))
+    store = store or store_for(graph)
+    share = int(sample_frac * (1 << DRAW_BITS[flavour]))
+    segs = generate_segments(graph, [Run(1, theta, theta)], seed, "path", store, flavour, sampler).where(draw(seed, "own", F.col("src"), flavour=flavour) < F.lit(share))
     segs = store.cut(segs.select(F.col("src").alias("s_src"), F.col("path").alias("s_path")))
-    adj = graph.adjacency.select(F.col("src").alias("a_src"), "nbrs", "w_total")
-    walks = store.cut(graph.adjacency.select("src", F.col("src").alias("last"), F.array("src").alias("path"), F.array().cast("array<long>").alias("used"), F.lit(0).alias("rounds")))
-    done = None
-    while True:
-        ready = walks.where(F.size("path") > lam)
-        done = ready if done is None else done.union(ready)
+    chain, done = Chain(store), Sink(store)
+    walks = chain.next(graph.degrees.select(F.col("node").alias("src"), F.col("node").alias("last"), F.array("node").alias("path"), F.array().cast("array<long>").alias("used"), F.lit(0).alias("rounds")))
+    columns = ("src", (F.size("path") - 1).alias("len"), "last", "path", "rounds")
+    for _ in range(lam):
+        done.append(walks.where(F.size("path") > lam).select(*columns))
         walks = walks.where(F.size("path") <= lam)
-        if walks.isEmpty():
-            return done.select("src", (F.size("path") - 1).alias("len"), F.element_at("path", -1).alias("last"), "path", "rounds")
         free = (F.col("last") == F.col("s_src")) & ~F.array_contains("used", F.col("s_src"))
-        met = walks.join(segs, free, "left").join(adj, F.col("last") == F.col("a_src"))
-        d = draw(seed, "f", F.col("src"), F.size("path"))
-        step = F.array(pick(F.col("nbrs"), F.col("w_total"), d))
-        longer = F.concat("path", F.when(F.col("s_src").isNotNull(), F.slice("s_path", 2, theta)).otherwise(step))
-        cut_path = F.slice(longer, 1, lam + 1)
-        used = F.when(F.col("s_src").isNotNull(), F.array_append("used", F.col("s_src"))).otherwise(F.col("used"))
-        walks = store.cut(met.select("src", F.element_at(cut_path, -1).alias("last"), cut_path.alias("path"), used.alias("used"), (F.col("rounds") + 1).alias("rounds")))
-
-
-def extend(walks: DataFrame, graph: Graph, seed: int) -> DataFrame:
+        met = walks.join(segs, free, "left")
+        joined = met.where(F.col("s_src").isNotNull()).select("src", F.concat("path", F.slice("s_path", 2, theta)).alias("path"), F.array_append("used", F.col("s_src")).alias("used"), "rounds")
+        alone = step(met.where(F.col("s_src").isNull()).select(*walks.columns), graph, "last", draws(seed, "f", F.col("src"), F.size("path"), flavour=flavour), "new", sampler)
+        longer = joined.union(alone.select("src", F.concat("path", F.array("new")).alias("path"), "used", "rounds"))
+        cut_path = F.slice("path", 1, lam + 1)
+        walks = chain.next(longer.select("src", F.element_at(cut_path, -1).alias("last"), cut_path.alias("path"), "used", (F.col("rounds") + 1).alias("rounds")))
+        if walks.where(F.size("path") <= lam).isEmpty():
+            break
+    return done.with_last(walks.select(*columns))
+
+
+def extend(walks: DataFrame, graph: Graph, seed: int, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(src, path) walks, each longer by one random edge."""
-    adj = graph.adjacency.select(F.col("src").alias("a_src"), "nbrs", "w_total")
-    d = draw(seed, "x", F.col("src"), F.size("path"))
-    met = walks.join(adj, F.element_at("path", -1) == F.col("a_src"))
-    return met.select("src", F.concat("path", F.array(pick(F.col("nbrs"), F.col("w_total"), d))).alias("path"))
+    rows = walks.select("src", "path", F.element_at("path", -1).alias("last"))
+    met = step(rows, graph, "last", draws(seed, "x", F.col("src"), F.size("path"), flavour=flavour), "new", sampler)
+    return met.select("src", F.concat("path", F.array("new")).alias("path"))
 
 
 def merge_walks(left: DataFrame, right: DataFrame, lam: int) -> DataFrame:
@@ -132,7 +131,7 @@ def merge_walks(left: DataFrame, right: DataFrame, lam: int) -> DataFrame:
 
 def walks_by_node_length(graph: Graph, lengths: DataFrame, seed: int = 42, store: RoundStore | None = None) -> DataFrame:
     """(node, len) rows to (node, len, path); several lengths of one node get independent walks."""
-    store = store or RoundStore()
+    store = store or store_for(graph)
     ranked = store.cut(lengths.select("node", "len", F.row_number().over(Window.partitionBy("node").orderBy("len")).alias("k")))
     most = ranked.agg(F.max("len"), F.max("k")).first()
     if most[0] is None:
@@ -141,12 +140,12 @@ def walks_by_node_length(graph: Graph, lengths: DataFrame, seed: int = 42, store
     return ranked.join(walks, ["node", "k"]).select("node", "len", F.slice("path", F.lit(1), F.col("len") + 1).alias("path"))
 
 
-def stitch_two_pass(graph: Graph, lam: int, theta: int = 1, seed: int = 42, store: RoundStore | None = None) -> DataFrame:
+def stitch_two_pass(graph: Graph, lam: int, theta: int = 1, seed: int = 42, store: RoundStore | None = None, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(src, len, last, path), equal to doubling: merges carry endpoints only, then every final walk is
     opened from the top down to its initial segments, whose paths are attached last."""
-    store = store or RoundStore()
+    store = store or store_for(graph)
     plan = make_plan([lam], [theta])
-    segments = store.cut(generate_segments(graph, plan, seed, "path", store))
+    segments = store.cut(generate_segments(graph, plan, seed, "path", store, flavour, sampler))
     levels = [segments.select(*KEYS)]
     for _ in range(len(id_sequence(plan[0].eta)) - 1):
         levels.append(store.cut(merge_round(levels[-1], "endpoint")))

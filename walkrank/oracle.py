@@ -34,7 +34,8 @@ PAIRS = {
         qs AS (SELECT DISTINCT b, array_to_string(t[i:i + 7], ' ') AS s FROM (SELECT b, t, unnest(range(1, len(t) - 6)) AS i FROM q))
         SELECT a, b, count(*) AS freq FROM ds JOIN qs USING (s) GROUP BY ALL""",
 }
-RULES = {"purchase": (2, "log2(freq)"), "docword": (2, "log2(freq)"), "supply": (2, "log2(freq)"), "clicks": (1, "log2(1 + freq)"), "geo": (1, "1.0"), "benchdoc": (1, "log2(1 + freq)")}
+PAIRS["docword_all"] = PAIRS["docword"]
+RULES = {"docword_all": (1, "log2(1 + freq)"), "purchase": (2, "log2(freq)"), "docword": (2, "log2(freq)"), "supply": (2, "log2(freq)"), "clicks": (1, "log2(1 + freq)"), "geo": (1, "1.0"), "benchdoc": (1, "log2(1 + freq)")}
 LINKS = {
     "hyperlink": f"SELECT {md5_int('url', 15)} AS src, {md5_int('target', 15)} AS dst, count(*) AS freq, 1.0 AS weight FROM (SELECT url, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages) GROUP BY url, target",
     "thread": "SELECT (conv_id << 20) + turn AS src, (conv_id << 20) + coalesce(lead(turn) OVER (PARTITION BY conv_id ORDER BY turn), min(turn) OVER (PARTITION BY conv_id)) AS dst, 1.0 AS freq, 1.0 AS weight FROM (SELECT DISTINCT conv_id, turn FROM conversations)",
@@ -71,7 +72,7 @@ class Sql:
         return name
 
     def done(self, final: str) -> str:
-        return "WITH " + ",\n".join(self.ctes) + "\n" + final
+        return "WITH RECURSIVE " + ",\n".join(self.ctes) + "\n" + final
 
     def graph(self, graph: str) -> None:
         self.add(edges(graph), "edges")
@@ -83,15 +84,18 @@ class Sql:
         rows = ", ".join(f"({r}, {-(-lam // th)}, {th}, {lam - th * (-(-lam // th) - 1)})" for r, lam, th in runs)
         return self.add(f"SELECT * FROM (VALUES {rows}) v(run, eta, theta, tail)")
 
-    def segments(self, runs: list[tuple[int, int, int]], keep: str = "") -> str:
+    def segments(self, runs: list[tuple[int, int, int]]) -> str:
         """Segments with columns run, src, seg, eta, goal, last, path."""
-        p = self.plan(runs)
+        return self.grown(self.plan(runs), max(th for _, _, th in runs))
+
+    def grown(self, p: str, most: int) -> str:
+        """Segments of a plan table whose thetas are at most ``most``."""
         key = draw(str(SEED), "run", "src", "seg", "1")
         t = self.add(
             f"""SELECT run, src, seg, eta, goal, d AS last, [src, d] AS path FROM (SELECT p.run, n.node AS src, p.eta, g.seg, CASE WHEN g.seg = p.eta THEN p.tail ELSE p.theta END AS goal
-            FROM deg n, {p} p, LATERAL (SELECT unnest(range(1, p.eta + 1)) AS seg) g {keep}) JOIN adj ON s = src AND {key} % tot >= hi - w_int AND {key} % tot < hi"""
+            FROM deg n, {p} p, LATERAL (SELECT unnest(range(1, p.eta + 1)) AS seg) g) JOIN adj ON s = src AND {key} % tot >= hi - w_int AND {key} % tot < hi"""
         )
-        for j in range(2, max(th for _, _, th in runs) + 1):
+        for j in range(2, most + 1):
             key = draw(str(SEED), "run", "src", "seg", str(j))
             t = self.add(
                 f"""SELECT * FROM {t} WHERE goal < {j} UNION ALL SELECT run, src, seg, eta, goal, d, list_append(path, d)
@@ -100,7 +104,10 @@ class Sql:
         return t
 
     def doubled(self, runs: list[tuple[int, int, int]]) -> str:
-        t, top = self.segments(runs), max(-(-lam // th) for _, lam, th in runs)
+        return self.merged(self.segments(runs), max(-(-lam // th) for _, lam, th in runs))
+
+    def merged(self, t: str, top: int) -> str:
+        """Walks from segments of which a run has at most ``top`` per node."""
         while top > 1:
             t = self.add(
                 f"""SELECT * FROM {t} WHERE eta = 1
@@ -111,6 +118,45 @@ class Sql:
             top = (top + 1) // 2
         return t
 
+    def thetas(self, lengths: list[int], model: str = "items") -> str:
+        """(run, lam, theta) with the least cost of all runs together, by trying every cap on theta."""
+        runs = self.add(f"SELECT * FROM (VALUES {', '.join(map(str, enumerate(lengths, 1)))}) v(run, lam)")
+        cost = "ceil(lam / theta) * theta * theta - theta * theta + power(lam - theta * (ceil(lam / theta) - 1), 2) + 2 * lam * ceil(log2(ceil(lam / theta)))" if model == "items" else "lam * theta + lam * log2(lam / theta)"
+        costs = self.add(f"SELECT lam, theta, CAST({cost} AS DOUBLE) AS cost FROM (SELECT DISTINCT lam FROM {runs}), (SELECT range AS theta FROM range(1, {max(lengths) + 1})) WHERE theta <= lam")
+        caps = self.add(
+            f"""SELECT cap, {3 if model == 'items' else 1} * (SELECT count(*) FROM edges) * cap + (SELECT count(*) FROM deg) * sum(best) AS total FROM (
+            SELECT cap, run, min(cost) AS best FROM (SELECT range AS cap FROM range(1, {max(lengths) + 1})), {runs} r JOIN {costs} c ON c.lam = r.lam WHERE theta <= cap GROUP BY cap, run) GROUP BY cap"""
+        )
+        return self.add(
+            f"""SELECT run, lam, theta FROM (SELECT run, r.lam, theta, row_number() OVER (PARTITION BY run ORDER BY cost, theta) AS n FROM {runs} r JOIN {costs} c ON c.lam = r.lam
+            WHERE theta <= (SELECT cap FROM {caps} ORDER BY total, cap LIMIT 1)) WHERE n = 1"""
+        )
+
+    def adaptive(self, lengths: list[int]) -> str:
+        """Doubling walks with the thetas of least cost."""
+        p = self.add(f"SELECT run, CAST(ceil(lam / theta) AS BIGINT) AS eta, theta, CAST(lam - theta * (ceil(lam / theta) - 1) AS BIGINT) AS tail FROM {self.thetas(lengths)}")
+        return self.merged(self.grown(p, max(lengths)), max(lengths))
+
+    def own_lengths(self, count: int) -> str:
+        """(src, run, node) for every position of walks that toss a coin at each node."""
+        stop = int(EPS * (1 << 52))
+        toss, key = draw(str(SEED), "run", "src", "1", "step", repr("t")), draw(str(SEED), "run", "src", "1", "step")
+        self.ctes.append(
+            f"""own(src, run, node, step) AS (SELECT node, range, node, 1::BIGINT FROM deg, range(1, {count + 1})
+            UNION ALL SELECT src, run, d, step + 1 FROM own JOIN adj ON s = node AND {key} % tot >= hi - w_int AND {key} % tot < hi WHERE {toss} >= {stop})"""
+        )
+        return "own"
+
+    def alias(self) -> str:
+        """(s, slot, low, high, d): alias slots from running sums of gaps and surpluses."""
+        e = self.add("SELECT s, d, tot, row_number() OVER (PARTITION BY s ORDER BY d) - 1 AS slot, count(*) OVER (PARTITION BY s) AS degree, w_int * count(*) OVER (PARTITION BY s) AS mass FROM adj")
+        gap = self.add(f"SELECT *, sum(tot - mass) OVER (PARTITION BY s ORDER BY slot) AS g1, tot - mass AS g FROM {e} WHERE mass < tot")
+        rich = self.add(f"SELECT *, sum(mass - tot) OVER (PARTITION BY s ORDER BY slot) AS s1, mass - tot AS r FROM {e} WHERE mass > tot")
+        return self.add(
+            f"""SELECT s, slot, degree, tot, 0 AS low, least(mass, tot) AS high, d FROM {e} UNION ALL
+            SELECT a.s, a.slot, a.degree, a.tot, a.mass + greatest(g1 - g, s1 - r) - (g1 - g), a.mass + least(g1, s1) - (g1 - g), b.d FROM {gap} a JOIN {rich} b ON a.s = b.s AND g1 - g < s1 AND s1 - r < g1"""
+        )
+
     def sequential(self, lam: int, theta: int) -> str:
         s = self.segments([(1, lam, theta)])
         t = self.add(f"SELECT src, last, path FROM {s} WHERE seg = 1")
@@ -138,11 +184,11 @@ class Sql:
             t = self.add(f"SELECT src, node, sum(score) AS score FROM (SELECT s AS src, node, score * alpha * {1 - EPS} AS score FROM {t} JOIN moves ON d = src UNION ALL SELECT node, node, {EPS}::DOUBLE FROM deg) GROUP BY ALL")
         return t
 
-    def rounded(self, iters: int) -> list[str]:
+    def rounded(self, iters: int, fixed: float | None = None) -> list[str]:
         t = self.add("SELECT node AS src, node, 0::BIGINT AS z FROM deg WHERE false")
         out = []
         for i in range(1, iters + 1):
-            old, new = (1 - EPS) ** ((i - 1) / 2), (1 - EPS) ** (i / 2)
+            old, new = (fixed, fixed) if fixed else ((1 - EPS) ** ((i - 1) / 2), (1 - EPS) ** (i / 2))
             t = self.add(
                 f"""SELECT src, node, CAST(floor(sum(x) / {new!r}::DOUBLE + 1e-9) AS BIGINT) AS z FROM (SELECT s AS src, node, alpha * z * {(1 - EPS) * old!r}::DOUBLE AS x FROM {t} JOIN moves ON d = src
                 UNION ALL SELECT node, node, {EPS}::DOUBLE FROM deg) GROUP BY src, node HAVING floor(sum(x) / {new!r}::DOUBLE + 1e-9) > 0"""

@@ -16,7 +16,7 @@ from .plans import cost, ids
 from .rng import geom_tail, geometric_column, geometric_lengths, walk_count
 from .rng import draw as spark_draw
 from .rounds import RoundStore
-from .sampling import alias_slots, alias_step, chunked_adjacency, chunked_step, extend_pairs, pick_by_interval, random_neighbor
+from .sampling import alias_slots, draws, extend_pairs, random_neighbor, step
 from .sources.tables import build_graph, click_pairs, hyperlink_edges, load_table
 from .streaming.edges import dedup, score_asof, window_pairs
 
@@ -61,7 +61,7 @@ for _g in ("purchase", "docword", "supply", "clicks", "hyperlink", "geo", "threa
         lambda s, d, g=_g: build_graph(s, d, g, stored=False).edges.select("src", "dst", F.round("freq", 6).alias("freq"), F.round("weight", 6).alias("weight"), "w_int"),
         f"SELECT src, dst, round(freq, 6) AS freq, round(weight, 6) AS weight, w_int FROM ({edges(_g)})",
     )
-add("graph_docword_all_size", on("docword_all", lambda g: g.edges.agg(F.count("*").alias("edges"), F.count_distinct("src").alias("nodes"))))
+add("graph_docword_all_size", on("docword_all", lambda g: g.edges.agg(F.count("*").alias("edges"), F.count_distinct("src").alias("nodes"))), f"SELECT count(*) AS edges, count(DISTINCT src) AS nodes FROM ({edges('docword_all')})")
 add("graph_transition", on("clicks", lambda g: six(g.transitions, "alpha")), sql_on("clicks", lambda q: "SELECT s AS src, d AS dst, round(alpha, 6) AS alpha FROM moves"))
 add(
     "graph_degree_buckets",
@@ -70,7 +70,22 @@ add(
 )
 add("dangling_report", lambda s, d: dangling_nodes(hyperlink_edges(s, d)), f"WITH e AS ({edges('hyperlink', False)}) SELECT DISTINCT dst AS node FROM e WHERE dst NOT IN (SELECT src FROM e)")
 add("dangling_self_loop", lambda s, d: Graph.from_edges(hyperlink_edges(s, d)).degrees, f"SELECT src AS node, count(*) AS degree, CAST(sum(w_int) AS BIGINT) AS w_total FROM ({edges('hyperlink')}) GROUP BY src")
-add("dangling_drop", lambda s, d: Graph.from_edges(hyperlink_edges(s, d), "drop").degrees)
+
+
+def _half_returned(s: SparkSession, d: str) -> DataFrame:
+    """Clicks as edges from users to items, and back only where repeated: many items lead nowhere."""
+    e = build_graph(s, d, "clicks").edges.select("src", "dst", "freq", "weight")
+    return e.where("src % 2 = 0 OR freq >= 2")
+
+
+def _drop_sql(q: Sql) -> str:
+    t = q.add("SELECT src, dst, w_int FROM edges WHERE src % 2 = 0 OR freq >= 2")
+    for _ in range(10):
+        t = q.add(f"SELECT * FROM {t} WHERE dst IN (SELECT src FROM {t})")
+    return f"SELECT src AS node, count(*) AS degree, CAST(sum(w_int) AS BIGINT) AS w_total FROM {t} GROUP BY src"
+
+
+add("dangling_drop", lambda s, d: Graph.from_edges(_half_returned(s, d), "drop").degrees, sql_on("clicks", _drop_sql))
 
 # ---- primitives and samplers --------------------------------------------------------------------
 add(
@@ -87,17 +102,26 @@ def _starts(g: Graph) -> DataFrame:
 
 
 def _first():
-    return spark_draw(SEED, 1, F.col("node"), 1, 1)
+    return draws(SEED, 1, F.col("node"), 1, 1)
 
 
-add("sampler_interval", on("clicks", lambda g: pick_by_interval(_starts(g), g, "node", _first()).select("node", "nxt")), sql_on("clicks", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
-add("sampler_chunked", on("supply", lambda g: chunked_step(_starts(g), chunked_adjacency(g, 16), "node", _first()).select("node", "nxt")), sql_on("supply", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
+def _chunked(g: Graph, chunk: int = 16) -> Graph:
+    """The same graph with so small arrays that most nodes are hubs."""
+    return Graph(g.edges, chunk)
+
+
+add("sampler_interval", on("clicks", lambda g: step(_starts(g), g, "node", _first(), sampler="interval")), sql_on("clicks", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
+add("sampler_chunked", on("supply", lambda g: step(_starts(g), _chunked(g), "node", _first())), sql_on("supply", lambda q: f"SELECT src AS node, last AS nxt FROM {q.segments([(1, 1, 1)])}"))
 add(
     "sampler_alias_mass",
     on("supply", lambda g: six(alias_slots(g).groupBy("src", "dst").agg((F.sum(F.col("high") - F.col("low")) / F.max(F.col("w_total") * F.col("degree"))).alias("alpha")), "alpha")),
     sql_on("supply", lambda q: "SELECT s AS src, d AS dst, round(alpha, 6) AS alpha FROM moves"),
 )
-add("walk_alias", on("supply", lambda g: alias_step(_starts(g), g, "node", SEED, [1, F.col("node"), 1, 1])))
+add(
+    "walk_alias",
+    on("supply", lambda g: step(_starts(g), g, "node", _first(), sampler="alias")),
+    sql_on("supply", lambda q: f"SELECT node, a.d AS nxt FROM deg JOIN {q.alias()} a ON a.s = node AND {draw(str(SEED), '1', 'node', '1', '1', repr('slot'))} % a.degree = slot AND {draw(str(SEED), '1', 'node', '1', '1', repr('side'))} % tot >= low AND {draw(str(SEED), '1', 'node', '1', '1', repr('side'))} % tot < high"),
+)
 
 # ---- segments and walks -------------------------------------------------------------------------
 add("segments_theta1", on("clicks", lambda g: segments.generate_segments(g, ids.make_plan([17], [1]), SEED).select("src", "seg", "len", text())), sql_on("clicks", lambda q: f"SELECT src, seg, goal AS len, array_to_string(path, ',') AS path FROM {q.segments([(1, 17, 1)])}"))
@@ -137,6 +161,12 @@ add(
     on("clicks", lambda g: stitch.stitch_doubling(g, 17, 3, SEED, "counts").select("src", F.explode("visits").alias("node", "n")).select("src", "node", F.col("n").cast("long").alias("visits"))),
     sql_on("clicks", lambda q: f"SELECT src, node, count(*) AS visits FROM (SELECT src, unnest(path[:17]) AS node FROM {q.doubled([(1, 17, 3)])}) GROUP BY ALL"),
 )
+for _sampler in ("chunked", "interval"):
+    add(
+        f"walk_doubling_{_sampler}",
+        on("supply", lambda g, k=_sampler: stitch.stitch_doubling(_chunked(g) if k == "chunked" else g, 8, 2, SEED, sampler="search" if k == "chunked" else k).select("src", "last", text())),
+        sql_on("supply", lambda q: f"SELECT src, last, array_to_string(path, ',') AS path FROM {q.doubled([(1, 8, 2)])}"),
+    )
 add("walk_doubling_endpoints", on("purchase", lambda g: stitch.stitch_doubling(g, 8, 1, SEED, "endpoint").select("src", "last")), sql_on("purchase", lambda q: f"SELECT src, last FROM {q.doubled([(1, 8, 1)])}"))
 add(
     "walk_doubling_thread",
@@ -284,8 +314,52 @@ def _io_items(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "method string, lam long, theta long, items long")
 
 
-add("io_item_table", _io_items)
-add("io_bounds", on("purchase", lambda g: g.spark.createDataFrame([(cost.io_rounding(*g.size, EPS), cost.io_doubling_ppr_bound(*g.size, EPS), cost.walk_budget(g.size[0], EPS), cost.density_favours_walks(*g.size, EPS))], "rounding double, doubling double, budget double, walks_favoured boolean")))
+def _io_items_sql(q: Sql) -> str:
+    q.add("SELECT count(*) AS n, sum(degree) AS m FROM deg", "size")
+    q.add("SELECT lam, least(theta, lam) AS theta FROM (SELECT unnest([5, 8, 17]) AS lam), (SELECT unnest([1, 3]) AS theta)", "settings")
+    q.add("SELECT *, CAST(ceil(lam / theta) AS BIGINT) AS eta, CAST(lam - theta * (ceil(lam / theta) - 1) AS BIGINT) AS tail FROM settings", "plans")
+    grow = "sum(n * (CASE WHEN j > tail THEN eta - 1 ELSE eta END) * (2 * j - 1) + 3 * m)"
+    q.add(f"SELECT lam, theta, eta, tail, n, {grow} AS items FROM plans, size, LATERAL (SELECT unnest(range(1, theta + 1)) AS j) GROUP BY ALL", "grow")
+    # after j joins a sequential walk has min((j + 1) theta, lam) edges; each is read in two parts and written
+    join = "(SELECT coalesce(sum(2 * n * least((j + 1) * theta, lam)), 0) FROM (SELECT unnest(range(1, eta)) AS j))"
+    return f"""SELECT 'segments' AS method, lam, theta, CAST(items AS BIGINT) AS items FROM grow
+    UNION ALL SELECT 'doubling', lam, theta, CAST(items + 2 * n * lam * ceil(log2(eta)) AS BIGINT) FROM grow
+    UNION ALL SELECT 'sequential', lam, theta, CAST(items + {join} AS BIGINT) FROM grow
+    UNION ALL SELECT 'stepwise', lam, theta, CAST((SELECT sum(n * (2 * j - 1) + 3 * m) FROM (SELECT unnest(range(1, lam + 1)) AS j)) AS BIGINT) FROM settings, size"""
+
+
+add("io_item_table", _io_items, sql_on("clicks", _io_items_sql))
+
+
+def _io_bounds(g: Graph) -> DataFrame:
+    n, m = g.size
+    lengths = [lam for lam in LENGTHS]
+    row = (cost.io_rounding(n, m, EPS), cost.io_doubling_ppr_bound(n, m, EPS), cost.walk_budget(n, EPS), cost.density_favours_walks(n, m, EPS), cost.io_doubling_ppr(n, m, lengths, [1] * len(lengths)), cost.length_spread(lengths, BUDGET))
+    names = "rounding double, doubling double, budget double, walks_favoured boolean, doubling_of_lengths double, spread double"
+    return six(g.spark.createDataFrame([row], names), "rounding", "doubling", "budget", "doubling_of_lengths", "spread")
+
+
+def _io_bounds_sql(q: Sql) -> str:
+    lam = f"(SELECT unnest({LENGTHS}) AS lam)"
+    return f"""SELECT round((m + n) / pow({EPS}::DOUBLE, 2), 6) AS rounding, round(m + n / {EPS}::DOUBLE * ln(n) * ln(1 / {EPS}::DOUBLE), 6) AS doubling, round(ln(n) / {EPS}::DOUBLE, 6) AS budget,
+    m / n > {EPS}::DOUBLE * ln(1 / {EPS}::DOUBLE) * ln(n) AS walks_favoured, round(m + n * (SELECT sum(lam + lam * log2(lam)) FROM {lam}), 6) AS doubling_of_lengths,
+    round((SELECT sum(lam) FROM {lam}) / {float(BUDGET)}::DOUBLE - 1, 6) AS spread FROM (SELECT count(*)::DOUBLE AS n, sum(degree)::DOUBLE AS m FROM deg)"""
+
+
+add("io_bounds", on("purchase", _io_bounds), sql_on("purchase", _io_bounds_sql))
+
+
+
+def _theta_asymptotic(g: Graph) -> DataFrame:
+    chosen = cost.choose_theta(_LONG, *g.size, model="asymptotic")
+    return g.spark.createDataFrame([(i, lam, t) for i, (lam, t) in enumerate(zip(_LONG, chosen), 1)], "run long, lam long, theta long")
+
+
+_LONG = geometric_lengths(walk_count(500, EPS), EPS, SEED)
+add("theta_choice_asymptotic", on("purchase", _theta_asymptotic), sql_on("purchase", lambda q: f"SELECT CAST(run AS BIGINT) AS run, CAST(lam AS BIGINT) AS lam, theta FROM {q.thetas(_LONG, 'asymptotic')}"))
+add("theta_fewest_rounds", _table([(x, ids.best_theta_rounds(x), ids.best_theta_rounds(x, "sequential")) for x in range(1, 65)], "lam long, doubling long, sequential long"),
+    """SELECT lam, arg_min(theta, (theta + ceil(log2(ceil(lam / theta)))) * 1000 + theta) AS doubling, arg_min(theta, (theta + ceil(lam / theta) - 1) * 1000 + theta) AS sequential
+    FROM (SELECT range AS lam FROM range(1, 65)), (SELECT range AS theta FROM range(1, 65)) WHERE theta <= lam GROUP BY lam""")
 
 # ---- scores -------------------------------------------------------------------------------------
 _RUNS1 = [(i, x, 1) for i, x in enumerate(LENGTHS, 1)]
@@ -304,14 +378,24 @@ def _scores_sql(graph: str, runs: list[tuple[int, int, int]]) -> str:
 
 
 add("ppr_doubling", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, CONFIG))), _scores_sql("clicks", _RUNS1))
-add("ppr_doubling_unbatched", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, CONFIG, LENGTHS[:3], batched=False))), sql_on("clicks", lambda q: f"SELECT src, node, visits, round(score, 6) AS score FROM {q.scores(q.doubled(_RUNS1[:3]), str(sum(LENGTHS[:3])))}"))
+add("ppr_doubling_unbatched", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, CONFIG, batched=False))), _scores_sql("clicks", _RUNS1))
 add("ppr_doubling_topk", on("purchase", lambda g: six(scores.top_k(scores.doubling_ppr(g, CONFIG), 10), "score")), sql_on("purchase", lambda q: f"SELECT src, node, round(score, 6) AS score, CAST(rank AS INTEGER) AS rank FROM {q.best(q.scores(q.doubled(_RUNS1), str(sum(LENGTHS))), 10)}"))
 for _th in (1, 3):
     add(f"ppr_doubling_theta{_th}", on("clicks", lambda g, t=_th: _score_rows(scores.doubling_ppr(g, scores.WalkConfig(BUDGET, theta=t, payload="path")))), _scores_sql("clicks", _runs(_th)))
-add("ppr_doubling_adaptive", on("clicks", lambda g: scores.doubling_ppr(g, scores.WalkConfig(BUDGET, theta="adaptive")).groupBy("src").agg(F.sum("visits").alias("steps"))), sql_on("clicks", lambda q: f"SELECT node AS src, {sum(LENGTHS)} AS steps FROM deg"))
+add("ppr_doubling_adaptive", on("clicks", lambda g: scores.doubling_ppr(g, scores.WalkConfig(BUDGET, theta="adaptive")).transform(_score_rows)), sql_on("clicks", lambda q: f"SELECT src, node, visits, round(score, 6) AS score FROM {q.scores(q.adaptive(LENGTHS), str(sum(LENGTHS)))}"))
+add("ppr_doubling_alias", on("supply", lambda g: scores.doubling_ppr(g, scores.WalkConfig(BUDGET, sampler="alias")).groupBy("src").agg(F.sum("visits").alias("steps"))), sql_on("supply", lambda q: f"SELECT node AS src, {sum(LENGTHS)} AS steps FROM deg"))
 add("ppr_doubling_sources", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, CONFIG, sources=g.degrees.where("degree > 30").select("node")))), sql_on("clicks", lambda q: f"SELECT src, node, visits, round(score, 6) AS score FROM {q.scores(q.doubled(_RUNS1), str(sum(LENGTHS)))} WHERE src IN (SELECT node FROM deg WHERE degree > 30)"))
-add("ppr_doubling_include_last", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, scores.WalkConfig(BUDGET, count_mode="include_last")))))
-add("ppr_doubling_expected", on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, scores.WalkConfig(BUDGET, normalizer="expected", lengths_kind="stratified")))))
+add(
+    "ppr_doubling_include_last",
+    on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, scores.WalkConfig(BUDGET, count_mode="include_last")))),
+    sql_on("clicks", lambda q: f"SELECT src, node, count(*) AS visits, round(count(*) / {float(sum(LENGTHS))}::DOUBLE, 6) AS score FROM (SELECT src, unnest(path) AS node FROM {q.doubled(_RUNS1)}) GROUP BY ALL"),
+)
+_EVEN = [(i, x, 1) for i, x in enumerate(geometric_lengths(walk_count(BUDGET, EPS), EPS, SEED, "stratified"), 1)]
+add(
+    "ppr_doubling_expected",
+    on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, scores.WalkConfig(BUDGET, normalizer="expected", lengths_kind="stratified")))),
+    sql_on("clicks", lambda q: f"SELECT src, node, visits, round(score, 6) AS score FROM {q.scores(q.doubled(_EVEN), repr(len(_EVEN) / EPS))}"),
+)
 add("ppr_step_mc", on("clicks", lambda g: _score_rows(montecarlo.step_monte_carlo(g, len(LENGTHS), EPS, SEED))), sql_on("clicks", lambda q: f"SELECT src, node, visits, round(score, 6) AS score FROM {q.scores(q.segments([(i, x, x) for i, x in enumerate(LENGTHS, 1)]), str(sum(LENGTHS)))}"))
 _CUT = [(i, min(x, 5), min(x, 5)) for i, x in enumerate(LENGTHS, 1)]
 _CUT_SUM = sum(r[1] for r in _CUT)
@@ -321,7 +405,11 @@ add(
     on("clicks", lambda g: _score_rows(montecarlo.step_monte_carlo(g, len(LENGTHS), EPS, SEED, tail="global", max_steps=5))),
     sql_on("clicks", lambda q: f"SELECT v.src, v.node, v.visits, round((v.visits + {float(sum(LENGTHS) - _CUT_SUM)} * g.score) / {float(sum(LENGTHS))}, 6) AS score FROM {q.scores(q.segments(_CUT), str(_CUT_SUM))} v JOIN {q.pagerank(20)} g USING (node)"),
 )
-add("ppr_mc_own", on("clicks", lambda g: _score_rows(montecarlo.step_monte_carlo(g, 5, EPS, SEED, lengths="own"))))
+add(
+    "ppr_mc_own",
+    on("clicks", lambda g: _score_rows(montecarlo.step_monte_carlo(g, len(LENGTHS), EPS, SEED, lengths="own"))),
+    sql_on("clicks", lambda q: f"SELECT src, node, count(*) AS visits, round(count(*) / CAST(sum(count(*)) OVER (PARTITION BY src) AS DOUBLE), 6) AS score FROM {q.own_lengths(len(LENGTHS))} GROUP BY src, node"),
+)
 add(
     "ppr_doubling_truncated",
     on("clicks", lambda g: _score_rows(scores.doubling_ppr(g, CONFIG, [min(x, 5) for x in LENGTHS]))),
@@ -330,12 +418,14 @@ add(
 
 
 def _few(g: Graph) -> DataFrame:
-    return measures.sample_sources(g, 2, seed=SEED)
+    """Ten sources of every degree bucket."""
+    return RoundStore().cut(measures.sample_sources(g, 10, seed=SEED))
 
 
-add("ppr_power", on("purchase", lambda g: six(exact.power_iteration(g, _few(g), EPS, 10), "score")), sql_on("purchase", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(2), 10)}"))
+# power iteration on a larger graph stops early; ``ppr_truth`` runs until nothing changes any more
+add("ppr_power", on("purchase", lambda g: six(exact.power_iteration(g, _few(g), EPS, 10), "score")), sql_on("purchase", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(10), 10)}"))
 add("ppr_dp", on("clicks", lambda g: six(exact.dynamic_programming(g, EPS, 12, max_nodes=None), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.dynamic(12)}"))
-add("ppr_truth", on("clicks", lambda g: six(exact.ground_truth(g, _few(g), EPS), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(2), 70)}"))
+add("ppr_truth", on("clicks", lambda g: six(exact.ground_truth(g, _few(g), EPS), "score")), sql_on("clicks", lambda q: f"SELECT src, node, round(score, 6) AS score FROM {q.power(q.sources(10), 70)}"))
 add("ppr_rounded", on("clicks", lambda g: six(rounding.rounded_dp(g, EPS, 30), "score")), sql_on("clicks", lambda q: f"SELECT src, node, z, round(z * {(1 - EPS) ** 15!r}::DOUBLE, 6) AS score FROM {q.rounded(30)[-1]}"))
 
 
@@ -351,7 +441,7 @@ def _growth_sql(q: Sql, iters: int) -> str:
 
 add("ppr_rounded_growth", on("clicks", lambda g: _growth(g, 30, True)), sql_on("clicks", lambda q: _growth_sql(q, 30)))
 add("ppr_rounded_empty14", on("clicks", lambda g: _growth(g, 15, False)), sql_on("clicks", lambda q: _growth_sql(q, 15)))
-add("ppr_rounded_fixed", on("clicks", lambda g: rounding.rounded_dp(g, EPS, 5, fixed=0.01).select("src", "node", "z")))
+add("ppr_rounded_fixed", on("clicks", lambda g: rounding.rounded_dp(g, EPS, 5, fixed=0.01).select("src", "node", "z")), sql_on("clicks", lambda q: f"SELECT src, node, z FROM {q.rounded(5, 0.01)[-1]}"))
 add("global_pagerank", on("purchase", lambda g: six(exact.global_pagerank(g, EPS, 15), "score")), sql_on("purchase", lambda q: f"SELECT node, round(score, 6) AS score FROM {q.pagerank(15)}"))
 add("global_from_walks", on("clicks", lambda g: six(scores.global_from_personal(scores.doubling_ppr(g, CONFIG), g.size[0]), "score")), sql_on("clicks", lambda q: f"SELECT node, round(sum(score) / (SELECT count(*) FROM deg), 6) AS score FROM {q.scores(q.doubled(_RUNS1), str(sum(LENGTHS)))} GROUP BY node"))
 
@@ -370,17 +460,16 @@ add("two_sided_scores", on("clicks", lambda g: _score_rows(recommend.personalize
 
 # ---- measures -----------------------------------------------------------------------------------
 add("source_sample", on("docword", lambda g: measures.sample_sources(g, 10, seed=SEED)), sql_on("docword", lambda q: f"SELECT node, degree, bucket FROM {q.sources(10)}"))
-_ITERS = 25
 
 
 def _both(g: Graph) -> tuple[DataFrame, DataFrame, DataFrame]:
-    few = measures.sample_sources(g, 5, seed=SEED)
-    return few, exact.power_iteration(g, few, EPS, _ITERS), scores.doubling_ppr(g, CONFIG)
+    few, store = _few(g), RoundStore()
+    return few, store.cut(exact.ground_truth(g, few, EPS)), store.cut(scores.doubling_ppr(g, CONFIG))
 
 
 def _both_sql(q: Sql) -> tuple[str, str, str]:
-    few = q.sources(5)
-    exact_scores = q.add(f"SELECT src, node, round(score, 9) AS score FROM {q.power(few, _ITERS)}")
+    few = q.sources(10)
+    exact_scores = q.add(f"SELECT src, node, round(score, 9) AS score FROM {q.power(few, exact.TRUTH_ITERATIONS)}")
     return few, exact_scores, q.scores(q.doubled(_RUNS1), str(sum(LENGTHS)))
 
 
@@ -445,48 +534,20 @@ def _cube_sql(q: Sql) -> str:
 for _name, _f, _s in (("topk_error_by_k", _error_by_k, _error_by_k_sql), ("topk_error_by_bucket", _error_by_bucket, _error_by_bucket_sql), ("topk_overlap", _overlap, _overlap_sql), ("max_abs_error", _max_abs, _max_abs_sql), ("error_cube", _cube, _cube_sql)):
     add(_name, on("clicks", _f), sql_on("clicks", _s))
 
-# The whole job: 10 sources per bucket, and a truth of 70 iterations. No SQL: the twins above hold fewer
-# sources and iterations.
-def _sample(g: Graph) -> DataFrame:
-    return RoundStore().cut(measures.sample_sources(g, 10, seed=SEED))
-
-
-def _whole(g: Graph) -> tuple[DataFrame, DataFrame, DataFrame]:
-    few = _sample(g)
-    store = RoundStore()
-    return few, _nine(store.cut(exact.ground_truth(g, few, EPS))), store.cut(scores.doubling_ppr(g, CONFIG))
 
-
-def _whole_by_k(g: Graph) -> DataFrame:
-    _, truth, guess = _whole(g)
-    return six(measures.topk_error(truth, guess, 10).withColumn("k", F.lit(10)).union(measures.topk_error(truth, guess, 100).withColumn("k", F.lit(100))), "err")
-
-
-def _whole_by_bucket(g: Graph) -> DataFrame:
-    few, truth, guess = _whole(g)
-    return six(measures.topk_error_by_bucket(truth, guess, 10, few), "err")
-
-
-def _whole_overlap(g: Graph) -> DataFrame:
-    _, truth, guess = _whole(g)
-    return six(measures.topk_overlap(truth, guess, 10), "overlap")
-
-
-def _whole_max_abs(g: Graph) -> DataFrame:
-    _, truth, guess = _whole(g)
-    return six(measures.max_abs_error(truth, guess), "worst")
+def _mean_error(g: Graph) -> DataFrame:
+    _, truth, guess = _both(g)
+    rows = [six(measures.mean_topk_error(_nine(truth), guess, k), "err").select(F.lit(k).alias("k"), "err") for k in (10, 100)]
+    return rows[0].union(rows[1])
 
 
-def _whole_cube(g: Graph) -> DataFrame:
-    few, truth, guess = _whole(g)
-    rounded = rounding.rounded_dp(g, EPS, 20)
-    return six(measures.error_cube(truth, {"walks": guess, "rounded": rounded.select("src", "node", "score")}, (10, 100), few), "err")
+def _mean_error_sql(q: Sql) -> str:
+    _, t, a = _both_sql(q)
+    return " UNION ALL ".join(f"SELECT {k} AS k, round(avg(err), 6) AS err FROM {q.error(t, a, k)}" for k in (10, 100))
 
 
-add("ppr_truth_whole", on("clicks", lambda g: six(exact.ground_truth(g, _sample(g), EPS), "score")))
-add("ppr_power_whole", on("purchase", lambda g: six(exact.power_iteration(g, _sample(g), EPS), "score")))
-for _name, _f in (("topk_error_by_k", _whole_by_k), ("topk_error_by_bucket", _whole_by_bucket), ("topk_overlap", _whole_overlap), ("max_abs_error", _whole_max_abs), ("error_cube", _whole_cube)):
-    add(_name + "_whole", on("clicks", _f))
+add("topk_error_mean", on("clicks", _mean_error), sql_on("clicks", _mean_error_sql))
+add("ppr_power_whole", on("purchase", lambda g: six(exact.ground_truth(g, _few(g), EPS), "score")))
 
 # ---- uses ---------------------------------------------------------------------------------------
 

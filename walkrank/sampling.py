@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -10,19 +12,21 @@ from .graph import Graph
 from .rng import draw
 
 
-def pick(nbrs: Column, w_total: Column, drawn: Column) -> Column:
-    """Neighbour whose running-sum interval holds ``drawn`` modulo the total, by binary search."""
-    x = F.pmod(drawn, w_total)
-    n = F.size(nbrs)
-    start = F.struct(F.lit(1).alias("lo"), n.alias("hi"))
+SAMPLERS = ("search", "interval", "alias")
+Draws = Callable[..., Column]
+
+
+def pick(nbrs: Column, x: Column) -> Column:
+    """Neighbour whose running-sum interval holds ``x`` (0 to the total - 1), by binary search."""
+    start = F.struct(F.lit(1).alias("lo"), F.size(nbrs).alias("hi"), x.alias("x"))
 
     def halve(s: Column, _: Column) -> Column:
         mid = F.floor((s["lo"] + s["hi"]) / 2).cast("int")
-        right = F.element_at(nbrs, mid)["cum"] <= x
+        right = F.element_at(nbrs, mid)["cum"] <= s["x"]
         open_ = s["lo"] < s["hi"]
-        return F.struct(F.when(open_ & right, mid + 1).otherwise(s["lo"]).alias("lo"), F.when(open_ & ~right, mid).otherwise(s["hi"]).alias("hi"))
+        return F.struct(F.when(open_ & right, mid + 1).otherwise(s["lo"]).alias("lo"), F.when(open_ & ~right, mid).otherwise(s["hi"]).alias("hi"), s["x"].alias("x"))
 
-    steps = F.sequence(F.lit(1), F.ceil(F.log2(n.cast("double"))).cast("int") + 1)
+    steps = F.sequence(F.lit(1), F.ceil(F.log2(F.size(nbrs).cast("double"))).cast("int") + 1)
     return F.element_at(nbrs, F.aggregate(steps, start, halve)["lo"])["dst"]
 
 
@@ -31,14 +35,47 @@ def pick_uniform(nbrs: Column, drawn: Column) -> Column:
     return F.element_at(nbrs, 1 + F.pmod(drawn, F.size(nbrs)).cast("int"))["dst"]
 
 
-def pick_by_interval(rows: DataFrame, graph: Graph, node: str, drawn: Column) -> DataFrame:
-    """Rows with ``nxt`` by an equi join plus a range condition; the choice equals ``pick``'s."""
+def draws(seed: int, *key: Column | int | str, flavour: str = "portable") -> Draws:
+    """The draws of one key: the draw itself, or others told apart by a tag."""
+    return lambda *tag: draw(seed, *key, *tag, flavour=flavour)
+
+
+def step(rows: DataFrame, graph: Graph, node: str, drawn: Draws, out: str = "nxt", sampler: str = "search") -> DataFrame:
+    """``rows`` with a column ``out``: a random out-neighbour of ``node``, by weight.
+
+    ``search``: binary search in the node's array; rows at a hub then look into one of its chunks, so a
+    hub's rows are spread over its chunks. ``interval``: a join on running-sum intervals; the choices
+    equal those of ``search``. ``alias``: a join on alias slots, spread over a hub's slots.
+    """
+    if sampler == "interval":
+        return pick_by_interval(rows, graph, node, drawn(), out)
+    if sampler == "alias":
+        return alias_step(rows, graph, node, drawn, out)
+    if sampler != "search":
+        raise ValueError(f"unknown sampler {sampler}")
+    head = graph.adjacency.select(F.col("src").alias("_src"), "hub", "w_total", "nbrs")
+    met = rows.withColumn("_draw", drawn()).join(head, F.col(node) == F.col("_src")).withColumn("_x", F.pmod("_draw", "w_total"))
+    met = met.select(*rows.columns, "hub", "_x", pick(F.col("nbrs"), F.col("_x")).alias(out))
+    return into_chunks(met, graph, node, out).select(*rows.columns, out)
+
+
+def into_chunks(met: DataFrame, graph: Graph, node: str, out: str) -> DataFrame:
+    """Rows (with hub and _x) whose ``out`` is a neighbour, or a hub's chunk, to rows with neighbours."""
+    if not graph.has_hubs:
+        return met
+    fine = graph.chunks.select(F.col("src").alias("_src"), F.col("chunk").alias("_chunk"), "nbrs")
+    deep = met.where("hub").join(fine, (F.col(node) == F.col("_src")) & (F.col(out) == F.col("_chunk")))
+    return met.where("not hub").union(deep.select(*[c for c in met.columns if c != out], pick(F.col("nbrs"), F.col("_x")).alias(out)).select(*met.columns))
+
+
+def pick_by_interval(rows: DataFrame, graph: Graph, node: str, drawn: Column, out: str = "nxt") -> DataFrame:
+    """Rows with ``out`` by an equi join plus a range condition; the choice equals ``pick``'s."""
     w = Window.partitionBy("src").orderBy("dst")
     e = graph.edges.select("src", "dst", F.sum("w_int").over(w).alias("cum"), F.col("w_int"), F.sum("w_int").over(Window.partitionBy("src")).alias("w_total"))
-    e = e.select(F.col("src").alias("_src"), F.col("dst").alias("nxt"), "cum", (F.col("cum") - F.col("w_int")).alias("low"), "w_total")
+    e = e.select(F.col("src").alias("_src"), F.col("dst").alias(out), "cum", (F.col("cum") - F.col("w_int")).alias("low"), "w_total")
     x = F.pmod(F.col("_draw"), F.col("w_total"))
     hit = (F.col(node) == F.col("_src")) & (x >= F.col("low")) & (x < F.col("cum"))
-    return rows.withColumn("_draw", drawn).join(e, hit).drop("_draw", "_src", "cum", "low", "w_total")
+    return rows.withColumn("_draw", drawn).join(e, hit).select(*rows.columns, out)
 
 
 def alias_slots(graph: Graph) -> DataFrame:
@@ -69,48 +106,23 @@ def alias_slots(graph: Graph) -> DataFrame:
     return own.union(filled)
 
 
-def random_neighbor(graph: Graph, seed: int, flavour: str = "portable") -> DataFrame:
+def random_neighbor(graph: Graph, seed: int, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(src, dst): one weighted random out-neighbour of every node."""
-    d = draw(seed, 1, F.col("src"), 1, 1, flavour=flavour)
-    return graph.adjacency.select("src", pick(F.col("nbrs"), F.col("w_total"), d).alias("dst"))
+    nodes = graph.degrees.select(F.col("node").alias("src"))
+    return step(nodes, graph, "src", draws(seed, 1, F.col("src"), 1, 1, flavour=flavour), "dst", sampler)
 
 
-def extend_pairs(pairs: DataFrame, graph: Graph, seed: int, flavour: str = "portable") -> DataFrame:
+def extend_pairs(pairs: DataFrame, graph: Graph, seed: int, flavour: str = "portable", sampler: str = "search") -> DataFrame:
     """(u, v) to (u, v, t) with t a random out-neighbour of v."""
-    adj = graph.adjacency.withColumnRenamed("src", "v")
-    d = draw(seed, 1, F.col("u"), 1, 2, flavour=flavour)
-    return pairs.join(adj, "v").select("u", "v", pick(F.col("nbrs"), F.col("w_total"), d).alias("t"))
-
-
-def alias_step(rows: DataFrame, graph: Graph, node: str, seed: int, key: list, slots: DataFrame | None = None) -> DataFrame:
-    """Rows with ``nxt`` drawn through alias slots: join keys are spread over a hub's slots."""
-    slots = alias_slots(graph) if slots is None else slots
-    deg = graph.degrees.select(F.col("node").alias(node), "degree", "w_total")
-    r = rows.join(deg, node)
-    r = r.withColumn("_slot", F.pmod(draw(seed, *key, "slot"), F.col("degree"))).withColumn("_x", F.pmod(draw(seed, *key, "side"), F.col("w_total"))).drop("degree", "w_total")
-    s = slots.select(F.col("src").alias("_src"), F.col("slot").alias("_s"), "low", "high", F.col("dst").alias("nxt"))
-    hit = (F.col(node) == F.col("_src")) & (F.col("_slot") == F.col("_s")) & (F.col("_x") >= F.col("low")) & (F.col("_x") < F.col("high"))
-    return r.join(s, hit).drop("_slot", "_x", "_src", "_s", "low", "high")
-
+    return step(pairs.select("u", "v"), graph, "v", draws(seed, 1, F.col("u"), 1, 2, flavour=flavour), "t", sampler)
 
-def chunked_adjacency(graph: Graph, cap: int) -> tuple[DataFrame, DataFrame]:
-    """Two-level adjacency: (src, w_total, nbrs of chunks) and (src, chunk, base, nbrs of at most cap).
 
-    The same draw picks the same neighbour as the flat adjacency.
-    """
-    w = Window.partitionBy("src").orderBy("dst")
-    rows = graph.edges.select("src", "dst", F.sum("w_int").over(w).alias("cum"), F.floor((F.row_number().over(w) - 1) / cap).alias("chunk"))
-    fine = rows.groupBy("src", "chunk").agg(F.max("cum").alias("top"), F.array_sort(F.collect_list(F.struct("cum", "dst"))).alias("nbrs"))
-    coarse = fine.groupBy("src").agg(F.max("top").alias("w_total"), F.array_sort(F.collect_list(F.struct(F.col("top").alias("cum"), F.col("chunk").alias("dst")))).alias("nbrs"))
-    return coarse, fine.select("src", "chunk", "nbrs")
-
-
-def chunked_step(rows: DataFrame, levels: tuple[DataFrame, DataFrame], node: str, drawn: Column) -> DataFrame:
-    """Rows with ``nxt``, choosing a chunk first and then inside it."""
-    coarse, fine = levels
-    r = rows.withColumn("_draw", drawn).join(coarse.withColumnRenamed("src", node), node)
-    r = r.withColumn("_chunk", pick(F.col("nbrs"), F.col("w_total"), F.col("_draw"))).withColumn("_x", F.pmod("_draw", "w_total")).drop("nbrs", "w_total", "_draw")
-    f = fine.select(F.col("src").alias("_src"), F.col("chunk").alias("_c"), "nbrs")
-    r = r.join(f, (F.col(node) == F.col("_src")) & (F.col("_chunk") == F.col("_c")))
-    big = F.lit((1 << 62)).cast("long")
-    return r.withColumn("nxt", pick(F.col("nbrs"), big, F.col("_x"))).drop("_src", "_c", "_chunk", "_x", "nbrs")
+def alias_step(rows: DataFrame, graph: Graph, node: str, drawn: Draws, out: str = "nxt", slots: DataFrame | None = None) -> DataFrame:
+    """Rows with ``out`` drawn through alias slots: join keys are spread over a hub's slots."""
+    slots = graph.alias_slots if slots is None else slots
+    deg = graph.degrees.select(F.col("node").alias("_node"), "degree", "w_total")
+    r = rows.withColumns({"_slot": drawn("slot"), "_x": drawn("side")}).join(deg, F.col(node) == F.col("_node"))
+    r = r.select(*rows.columns, F.pmod("_slot", "degree").alias("_slot"), F.pmod("_x", "w_total").alias("_x"))
+    s = slots.select(F.col("src").alias("_src"), F.col("slot").alias("_s"), "low", "high", F.col("dst").alias(out))
+    hit = (F.col(node) == F.col("_src")) & (F.col("_slot") == F.col("_s")) & (F.col("_x") >= F.col("low")) & (F.col("_x") < F.col("high"))
+    return r.join(s, hit).select(*rows.columns, out)

@@ -70,15 +70,20 @@ def score_stream(edges: DataFrame, scores: DataFrame) -> DataFrame:
     return edges.join(s, ["a", "b"], "left").withColumn("score", F.coalesce("score", F.lit(0.0)))
 
 
-def recompute_on_batches(sink: Callable[[DataFrame, int], None], config: WalkConfig, history: list[DataFrame]) -> Callable:
-    """A ``foreachBatch`` function: add the batch to the history, rebuild the graph, pass its scores on."""
+def recompute_on_batches(sink: Callable[[DataFrame, int], None], config: WalkConfig, history: str) -> Callable:
+    """A ``foreachBatch`` function: add the batch's counts to the pairs kept under ``history`` (a folder that
+    all executors share), rebuild the graph, pass its scores on.
+
+    Every batch writes one folder of pair counts, in place of its own if it is repeated; the counts of
+    the batches before it are read back, so nothing is held in the driver.
+    """
 
     def each(batch: DataFrame, epoch: int) -> None:
-        history.append(batch.select("a", "b").checkpoint())
-        rows = history[0]
-        for h in history[1:]:
-            rows = rows.union(h)
-        pairs = rows.groupBy("a", "b").agg(F.count("*").alias("freq"))
+        spark = batch.sparkSession
+        counts = batch.groupBy("a", "b").agg(F.count("*").alias("freq"))
+        counts.write.mode("overwrite").parquet(f"{history}/epoch={epoch}")
+        rows = spark.read.schema("a long, b long, freq long, epoch long").parquet(history).where(F.col("epoch") <= epoch)
+        pairs = rows.groupBy("a", "b").agg(F.sum("freq").alias("freq"))
         sink(doubling_ppr(Graph.from_pairs(pairs, 1, "log2p1").stored(), config), epoch)
 
     return each

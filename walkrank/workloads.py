@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+import json
+import subprocess
+import sys
 import time
+from pathlib import Path
 
 from pyspark.sql import SparkSession
 
@@ -25,7 +29,7 @@ def _done(df) -> int:
 def _timed(spark: SparkSession, run) -> dict:
     with Meter(spark) as m:
         run()
-    return {"clock_s": round(m.clock_s, 2), "machine_s": round(m.machine_s, 2)}
+    return {"clock_s": round(m.clock_s, 2), "machine_s": round(m.machine_s, 2), "items_in": m.items_in, "items_out": m.items_out, "shuffle_mb": round(m.shuffle_bytes / 1e6, 1), "spill_mb": round(m.spill_bytes / 1e6, 1)}
 
 
 def _walks(g: Graph, budget: int, seed: int = 42, theta="adaptive"):
@@ -33,34 +37,36 @@ def _walks(g: Graph, budget: int, seed: int = 42, theta="adaptive"):
 
 
 def w1_step_vs_doubling(spark: SparkSession, sf_dir: str, budget: int = 500) -> list[dict]:
-    """Both Monte Carlo methods at one budget: time, rounds and predicted items."""
+    """Both Monte Carlo methods at one budget, with the same kind of draws: time, rounds, items and bytes."""
     g = build_graph(spark, sf_dir, "purchase")
     _ = g.adjacency, g.size
     lengths = geometric_lengths(walk_count(budget, EPS), EPS, 42)
     plan = cost.plan_for(lengths, *g.size)
-    out = [{"method": "doubling", **_timed(spark, lambda: _done(_walks(g, budget))), "rounds": max(r.theta for r in plan) + max(ids.rounds_doubling(r.lam, r.theta) - r.theta for r in plan), "items": cost.predict_io(plan, *g.size)["items"]}]
+    out = [{"method": "doubling", **_timed(spark, lambda: _done(_walks(g, budget))), "rounds": max(r.theta for r in plan) + max(ids.rounds_doubling(r.lam, r.theta) - r.theta for r in plan), "predicted_items": cost.predict_io(plan, *g.size)["items"]}]
     step = montecarlo.step_monte_carlo
-    out.append({"method": "stepwise", **_timed(spark, lambda: _done(step(g, len(lengths), EPS))), "rounds": max(lengths), "items": sum(cost.io_items("stepwise", g.size[0], 0, x) for x in lengths) + 3 * g.size[1] * max(lengths)})
+    out.append({"method": "stepwise", **_timed(spark, lambda: _done(step(g, len(lengths), EPS, flavour="fast"))), "rounds": max(lengths), "predicted_items": sum(cost.io_items("stepwise", g.size[0], 0, x) for x in lengths) + 3 * g.size[1] * max(lengths)})
     return out
 
 
-def w2_error_vs_time(spark: SparkSession, sf_dir: str, graph: str = "docword", k: int = 10, budgets=(500, 1000, 2000), iterations=(10, 20, 30, 40, 45, 50), seeds=(1,)) -> list[dict]:
-    """Mean top-k error of walks and of rounded iterations over bucketed sources, with their times."""
+def w2_w3_error_vs_time(spark: SparkSession, sf_dir: str, graph: str = "docword", ks=(10, 100), budgets=(500, 1000, 2000), iterations=(10, 20, 30, 40, 45, 50), seeds=(1,)) -> list[dict]:
+    """Mean top-k error of walks and of rounded iterations over bucketed sources, with the time that all
+    scores took: k = 10 and k = 100."""
     g = build_graph(spark, sf_dir, graph)
     few = measures.sample_sources(g).checkpoint()
-    truth = exact.ground_truth(g, few, EPS)
+    truth = exact.ground_truth(g, few, EPS).checkpoint()
+    _ = g.adjacency, g.size, g.moves("dst")
     out = []
     for name, values in (("walks", budgets), ("rounded", iterations)):
         for v in values:
             for seed in seeds if name == "walks" else (0,):
-                result: dict = {}
+                held: list = []
 
-                def run(name=name, v=v, seed=seed, result=result) -> None:
-                    s = _walks(g, v, seed) if name == "walks" else rounding.rounded_dp(g, EPS, v)
-                    result["err"] = measures.mean_topk_error(truth, s, k).first()["err"]
+                def run(name=name, v=v, seed=seed, held=held) -> None:
+                    s = _walks(g, v, seed) if name == "walks" else rounding.rounded_dp(g, EPS, v).select("src", "node", "score")
+                    held.append(s.checkpoint())
 
                 t = _timed(spark, run)
-                out.append({"method": name, "setting": v, "seed": seed, "k": k, **t, **result})
+                out += [{"method": name, "setting": v, "seed": seed, "k": k, "err": measures.mean_topk_error(truth, held[0], k).first()["err"], **t} for k in ks]
     return out
 
 
@@ -79,27 +85,29 @@ def w5_theta(spark: SparkSession, sf_dir: str, graph: str = "purchase", budget:
     return [{"theta": t, **_timed(spark, lambda t=t: _done(_walks(g, budget, theta=t))), "items": cost.predict_io(cost.plan_for(lengths, *g.size, t), *g.size)["items"]} for t in ("adaptive", 1, 3)]
 
 
-def w6_resources(spark: SparkSession, sf_dir: str, budget: int = 1000, iterations: int = 50, factors=(1, 2, 4, 8)) -> list[dict]:
-    """Time against shuffle partitions, as a stand-in for machines on one box."""
-    g, out, before = build_graph(spark, sf_dir, "docword"), [], spark.conf.get("spark.sql.shuffle.partitions")
-    try:
-        for f in factors:
-            spark.conf.set("spark.sql.shuffle.partitions", str(f))
-            out.append({"factor": f, "method": "walks", **_timed(spark, lambda: _done(_walks(g, budget)))})
-            out.append({"factor": f, "method": "rounded", **_timed(spark, lambda: _done(rounding.rounded_dp(g, EPS, iterations)))})
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", before)
+def w6_resources(spark: SparkSession, sf_dir: str, budget: int = 1000, iterations: int = 50, cores=(1, 2, 4, 8)) -> list[dict]:
+    """Time against cores: each point runs in a local session of its own with so many of them."""
+    out = []
+    for n in cores:
+        run = subprocess.run([sys.executable, "-m", "walkrank.workloads", f"--cores={n}", sf_dir, f"point:{budget}:{iterations}"], capture_output=True, text=True, check=True, cwd=Path(__file__).parent.parent)
+        out += [{"cores": n, **json.loads(x)} for x in run.stdout.splitlines() if x.startswith("{")]
     return out
 
 
+def resource_point(spark: SparkSession, sf_dir: str, budget: int, iterations: int, graph: str = "docword") -> list[dict]:
+    g = build_graph(spark, sf_dir, graph)
+    _ = g.adjacency, g.size, g.moves("dst")
+    return [{"method": "walks", **_timed(spark, lambda: _done(_walks(g, budget)))}, {"method": "rounded", **_timed(spark, lambda: _done(rounding.rounded_dp(g, EPS, iterations)))}]
+
+
 def w7_single_walks(spark: SparkSession, sf_dir: str, lengths=(4, 8, 16)) -> list[dict]:
     g = build_graph(spark, sf_dir, "purchase")
     _ = g.adjacency
     out = []
     for lam in lengths:
         root = max(1, round(lam**0.5))
-        out.append({"method": "doubling", "lam": lam, "rounds": ids.rounds_doubling(lam), **_timed(spark, lambda: _done(stitch.stitch_doubling(g, lam)))})
-        out.append({"method": "sequential", "lam": lam, "rounds": ids.rounds_sequential(lam, root)["executed"], **_timed(spark, lambda: _done(stitch.stitch_sequential(g, lam)))})
+        out.append({"method": "doubling", "lam": lam, "rounds": ids.rounds_doubling(lam), **_timed(spark, lambda: _done(stitch.stitch_doubling(g, lam, flavour="fast")))})
+        out.append({"method": "sequential", "lam": lam, "rounds": ids.rounds_sequential(lam, root)["executed"], **_timed(spark, lambda: _done(stitch.stitch_sequential(g, lam, flavour="fast")))})
     return out
 
 
@@ -134,24 +142,25 @@ def w10_density(spark: SparkSession, sf_dir: str, budget: int = 500, iterations:
     return out
 
 
-WORKLOADS = {f.__name__: f for f in (w1_step_vs_doubling, w2_error_vs_time, w4_error_by_bucket, w5_theta, w6_resources, w7_single_walks, w8_rounding_growth, w9_growth_in_budget, w10_density)}
+WORKLOADS = {f.__name__: f for f in (w1_step_vs_doubling, w2_w3_error_vs_time, w4_error_by_bucket, w5_theta, w6_resources, w7_single_walks, w8_rounding_growth, w9_growth_in_budget, w10_density)}
 
 
 def main(argv: list[str]) -> None:
-    """python -m walkrank.workloads SF_DIR NAME..."""
-    import json
-
-    spark = SparkSession.builder.config("spark.sql.session.timeZone", "UTC").getOrCreate()
-    from .rounds import shared_folder
-
-    shared_folder(spark)
+    """python -m walkrank.workloads [--cores=N] SF_DIR NAME..."""
+    builder = SparkSession.builder.config("spark.sql.session.timeZone", "UTC").config("spark.ui.enabled", "false")
+    if argv[0].startswith("--cores="):
+        n = argv.pop(0).split("=")[1]
+        builder = builder.master(f"local[{n}]").config("spark.sql.shuffle.partitions", n).config("spark.driver.memory", "12g")
+    spark = builder.getOrCreate()
+    spark.sparkContext.setLogLevel("ERROR")
     for name in argv[1:]:
-        for row in WORKLOADS[name](spark, argv[0]):
-            print(json.dumps({"workload": name, **row}), flush=True)
+        if name.startswith("point:"):
+            rows = resource_point(spark, argv[0], *map(int, name.split(":")[1:]))
+        else:
+            rows = [{"workload": name, **row} for row in WORKLOADS[name](spark, argv[0])]
+        for row in rows:
+            print(json.dumps(row), flush=True)
 
 
 if __name__ == "__main__":
-    import sys
-
     main(sys.argv[1:])
-
