@@ -3,8 +3,9 @@
 All documents of a slice are sorted together: symbols are (document, word), so suffixes of different
 documents never tie. Ranks are doubled (windows of 1, 2, 4, ... words) only for suffixes that still
 tie. The ranks of every level give longest common prefixes of neighbours in suffix order by binary
-descent. Longest-common-prefix intervals then name the maximal repeated word sequences; the union of
-their spans and the longest of them decide.
+descent. Longest-common-prefix intervals then name the repeated word sequences that cannot be extended to
+the right; those that cannot be extended to the left either are the maximal repeats. The union of their
+spans and the longest of them decide.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ from .text import coded, slices, spans_union, texts_of, words_of
 #: Fixed values of the verdict.
 SYMBOLS = "#*$%&|<>"
 MIN_REPEAT = 5
+#: Words of the windows that the base figure n_repeat_words counts.
+WINDOW = 5
 MAX_COVERED = 0.20
 MAX_LONGEST = 100
 
@@ -98,11 +101,41 @@ def intervals(lcp: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     return out
 
 
-def longest_match(order: np.ndarray, lcp: np.ndarray) -> np.ndarray:
-    """For each suffix, the length of its longest match elsewhere."""
-    best = np.zeros(len(order), np.int64)
-    best[order] = np.maximum(lcp, np.concatenate((lcp[1:], [0])))
-    return best
+def maximal_repeats(symbols: np.ndarray, order: np.ndarray, lcp: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Maximal repeated sequences of at least ``least`` symbols: (length, first place of one occurrence)
+    of each, and (start, stop) of all their occurrences that no longer such sequence contains.
+
+    An interval names a right-maximal sequence; it is maximal if its occurrences have different symbols
+    before them too (or one begins the array). Occurrences of a sequence that is not are inside those of
+    the longer one, which covers their spans.
+    """
+    found = intervals(lcp, least)
+    none = np.zeros(0, np.int64)
+    if not found:
+        return none, none, none, none
+    length, left, right = (np.array(x, np.int64) for x in zip(*found))
+    before = np.where(order > 0, symbols[np.maximum(order - 1, 0)], -1)
+    # places in suffix order where the symbol before differs from that of the suffix ahead
+    change = np.concatenate(([0], np.cumsum((before[1:] != before[:-1]) | (before[1:] < 0))))
+    maximal = change[right] > change[left]
+    length, left, right = length[maximal], left[maximal], right[maximal]
+    # the innermost interval that holds a suffix gives its span; intervals nest
+    best, at, stack = np.zeros(len(order), np.int64), 0, []
+    for a, b, n in sorted(zip(left.tolist(), (-right).tolist(), length.tolist())):
+        while stack and stack[-1][0] < a:
+            end, own = stack.pop()
+            best[at : end + 1] = own
+            at = max(at, end + 1)
+        if stack:
+            best[at:a] = stack[-1][1]
+        at = a
+        stack.append((-b, n))
+    while stack:
+        end, own = stack.pop()
+        best[at : end + 1] = own
+        at = max(at, end + 1)
+    held = np.flatnonzero(best)
+    return length, order[left], order[held], order[held] + best[held]
 
 
 def _duplicate_lines(text: str) -> int:
@@ -126,30 +159,24 @@ def _judge(min_repeat: int, max_covered: float, max_longest: int, with_spans: bo
             n_words = np.diff(offsets)
             rows, n = len(n_words), len(ids)
             doc = np.repeat(np.arange(rows), n_words)
-            order, lcp = repeats(doc * (int(ids.max()) + 1 if n else 1) + ids)
-            best = longest_match(order, lcp)
-            rep = np.flatnonzero(best >= 5)
-            five, _ = spans_union(rep, rep + best[rep]), None
+            symbols = doc * (int(ids.max()) + 1 if n else 1) + ids
+            order, lcp = repeats(symbols)
+            length, place, start, stop = maximal_repeats(symbols, order, lcp, min_repeat)
+            start, stop = spans_union(start, stop)
+            five = (start, stop) if min_repeat == WINDOW else spans_union(*maximal_repeats(symbols, order, lcp, WINDOW)[2:])
             per_five = np.bincount(doc[five[0]], weights=five[1] - five[0], minlength=rows).astype(np.int64) if len(five[0]) else np.zeros(rows, np.int64)
-            # maximal repeats: the LCP intervals, and the union of their spans
-            rep = np.flatnonzero(best >= min_repeat)
-            start, stop = spans_union(rep, rep + best[rep])
             cum = np.concatenate(([0], np.cumsum(sizes)))
             chars = cum[offsets[1:]] - cum[offsets[:-1]]
-            covered, longest, count = np.zeros(rows), np.zeros(rows, np.int64), np.zeros(rows, np.int64)
-            if len(start):
-                covered = np.bincount(doc[start], weights=cum[stop] - cum[start], minlength=rows)
-                for length, left, _ in intervals(lcp, min_repeat):
-                    d = doc[order[left]]
-                    count[d] += 1
-                    longest[d] = max(longest[d], length)
+            covered = np.bincount(doc[start], weights=cum[stop] - cum[start], minlength=rows) if len(start) else np.zeros(rows)
+            longest, count = np.zeros(rows, np.int64), np.bincount(doc[place], minlength=rows).astype(np.int64)
+            np.maximum.at(longest, doc[place], length)
             share = covered / np.maximum(chars, 1)
             strings = texts.to_pylist()
-            symbols = np.array([sum(t.count(s) for s in SYMBOLS) for t in strings], np.int64)
+            signs = np.array([sum(t.count(s) for s in SYMBOLS) for t in strings], np.int64)
             lines = np.array([_duplicate_lines(t) for t in strings], np.int64)
             failed = (n_words < 10) | (100 * per_five > 20 * n_words)
             kept = ~failed & (share <= max_covered) & (longest <= max_longest)
-            cols = [batch.column("doc_id"), *(pa.array(x) for x in (n_words, chars, symbols, lines, per_five, failed, kept, np.round(share, 6), longest, count))]
+            cols = [batch.column("doc_id"), *(pa.array(x) for x in (n_words, chars, signs, lines, per_five, failed, kept, np.round(share, 6), longest, count))]
             names = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "covered_fraction", "longest_repeat", "n_maximal_repeats"]
             if with_spans:
                 own = [[] for _ in range(rows)]
