@@ -23,6 +23,9 @@ DIMENSIONS = 1024
 SAMPLE_PER_LANGUAGE = 1500
 UNKNOWN = "und"
 _SPACE = 32
+#: Cells of the largest table of counts or vectors held at once, and letters whose vectors are remembered.
+CELLS = 1 << 22
+MOST_LETTERS = 1 << 15
 
 
 @lru_cache(maxsize=1)
@@ -36,40 +39,51 @@ def letter_table() -> np.ndarray:
     return out
 
 
+def random_signs(codes: np.ndarray, dimensions: int, seed: int) -> np.ndarray:
+    """A +1/-1 vector for each number: the bits of a mixed counter (splitmix64)."""
+    words = np.arange(-(-dimensions // 64), dtype=np.uint64)
+    z = codes[:, None] * np.uint64(0xD1342543DE82EF95) + words * np.uint64(0x9E3779B97F4A7C15) + np.uint64(seed)
+    for shift, times in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        z = (z ^ (z >> np.uint64(shift))) * np.uint64(times)
+    bits = np.unpackbits((z ^ (z >> np.uint64(31))).astype("<u8").view(np.uint8), axis=1)
+    return (2 * bits[:, :dimensions].astype(np.int8) - 1).astype(np.int8)
+
+
 class Profiles:
-    """Document vectors; trigram vectors are remembered up to a bounded number."""
+    """Document vectors; letter vectors are remembered up to a bounded number."""
 
-    def __init__(self, dimensions: int = DIMENSIONS, seed: int = 11, keep: int = 1 << 15) -> None:
-        self.d, self.seed, self.keep = dimensions, seed, keep
-        self.letters: dict[int, np.ndarray] = {}
+    def __init__(self, dimensions: int = DIMENSIONS, seed: int = 11) -> None:
+        self.d, self.seed = dimensions, seed
         self.clear()
 
     def clear(self) -> None:
         self.row: dict[int, int] = {}
-        self.table = np.empty((256, self.d), dtype=np.int8)
+        self.table = np.empty((3, 256, self.d), dtype=np.int8)
 
-    def letter(self, code: int) -> np.ndarray:
-        v = self.letters.get(code)
-        if v is None:
-            bits = np.random.Generator(np.random.PCG64([self.seed, code])).integers(0, 2, self.d, dtype=np.int8)
-            v = self.letters[code] = (2 * bits - 1).astype(np.int8)
-        return v
-
-    def gram(self, key: int) -> np.ndarray:
-        a, b, c = key >> 42, (key >> 21) & 0x1FFFFF, key & 0x1FFFFF
-        return np.roll(self.letter(a), 2) * np.roll(self.letter(b), 1) * self.letter(c)
-
-    def rows(self, keys: np.ndarray) -> np.ndarray:
-        if len(self.row) + len(keys) > self.keep:
+    def letters(self, codes: np.ndarray) -> np.ndarray:
+        """Rows of the (distinct) letters' vectors, which are remembered rotated twice, once and not."""
+        if len(self.row) + len(codes) > MOST_LETTERS:
             self.clear()
-        for k in keys.tolist():
-            if k not in self.row:
-                n = len(self.row)
-                if n == len(self.table):
-                    self.table = np.concatenate((self.table, np.empty_like(self.table)))
-                self.table[n] = self.gram(k)
-                self.row[k] = n
-        return self.table[[self.row[k] for k in keys.tolist()]]
+        fresh = [c for c in codes.tolist() if c not in self.row]
+        n = len(self.row)
+        while n + len(fresh) > self.table.shape[1]:
+            self.table = np.concatenate((self.table, np.empty_like(self.table)), axis=1)
+        if fresh:
+            v = random_signs(np.array(fresh, dtype=np.uint64), self.d, self.seed)
+            for turn in range(3):
+                self.table[turn, n : n + len(fresh)] = np.roll(v, 2 - turn, axis=1)
+            self.row.update(zip(fresh, range(n, n + len(fresh))))
+        return np.fromiter(map(self.row.__getitem__, codes.tolist()), dtype=np.int64, count=len(codes))
+
+    def letter(self, code: int) -> np.ndarray:
+        return self.table[2, self.letters(np.array([code]))[0]]
+
+    def bound(self, keys: np.ndarray) -> np.ndarray:
+        """Vectors of trigrams: the product of their letters' vectors."""
+        parts = [keys >> 42, (keys >> 21) & 0x1FFFFF, keys & 0x1FFFFF]
+        codes, number = np.unique(np.concatenate(parts), return_inverse=True)
+        a, b, c = self.letters(codes)[number].reshape(3, -1)
+        return self.table[0, a] * self.table[1, b] * self.table[2, c]
 
     def grams(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Distinct trigram keys, and for each trigram occurrence its document and key number."""
@@ -95,14 +109,24 @@ class Profiles:
         return keys, doc[middle], number
 
     def vectors(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Bundled vectors (float32), and the number of trigrams of each text."""
+        """Bundled vectors (float32), and the number of trigrams of each text. Memory is bounded by
+        ``CELLS`` whatever the letters: either the trigrams of many texts recur, and counts times vectors
+        are summed at once, or the vectors of their occurrences are."""
         keys, doc, number = self.grams(texts)
         out = np.zeros((len(texts), self.d), dtype=np.float32)
-        for first in range(0, len(keys), 8192):
-            part = keys[first : first + 8192]
-            inside = (number >= first) & (number < first + len(part))
-            counts = np.bincount(doc[inside] * len(part) + number[inside] - first, minlength=len(texts) * len(part))
-            out += counts.reshape(len(texts), -1).astype(np.float32) @ self.rows(part).astype(np.float32)
+        width = max(64, min(8192, CELLS // max(len(texts), 1)))
+        if len(texts) * len(keys) <= 16 * len(doc) or len(texts) == 1:
+            for first in range(0, len(keys), width):
+                part = keys[first : first + width]
+                inside = (number >= first) & (number < first + len(part))
+                counts = np.bincount(doc[inside] * len(part) + number[inside] - first, minlength=len(texts) * len(part))
+                out += counts.reshape(len(texts), -1).astype(np.float32) @ self.bound(part).astype(np.float32)
+        else:
+            step = max(1, CELLS // self.d)
+            for first in range(0, len(doc), step):
+                own = doc[first : first + step]
+                edge = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
+                out[own[edge]] += np.add.reduceat(self.bound(keys[number[first : first + step]]), edge, axis=0, dtype=np.int32)
         return out, np.bincount(doc, minlength=len(texts))
 
 
