@@ -30,9 +30,10 @@ VOID_TAGS = frozenset("area base br col embed hr img input link meta source trac
 CONTROL_TAGS = frozenset("button label select option textarea".split())
 _CLOSED_BY = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 _SCOPES = frozenset("ul ol dl table select body html article section div nav aside footer header main form".split())
+#: Tags and comments. A quote delimits only after an equals sign; others are letters like any.
 _TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(script|style|title|textarea)(?=[\s/>])(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)"
-    r"|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>",
+    r"<!--.*?(?:-->|\Z)|<(script|style|title|textarea)(?=[\s/>])(?>=\s*\"[^\"]*\"|=\s*'[^']*'|[^>])*+>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)"
+    r"|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?>=\s*\"[^\"]*\"|=\s*'[^']*'|[^>])*+)>",
     re.S | re.I,
 )
 #: Elements without text of the page; left out only where their end tag follows.
