@@ -22,7 +22,6 @@ from pyspark.sql import functions as F
 from .text import coded, slices, texts_of, words_of
 
 MARK = "▁"
-MAX_PIECE = 16
 CACHE = 1 << 19
 
 
@@ -31,7 +30,7 @@ def vocabulary(path: str) -> tuple[dict[str, float], float]:
     """Pieces with log-probabilities, and the score of one fallback byte.
 
     The public vocabulary lists pieces by rank; they get Zipf probabilities 1 / (rank + 2.7).
-    Pieces longer than ``MAX_PIECE`` characters are left out. Text that no piece covers is read
+    Text that no piece covers is read
     byte by byte, at the score of the rarest piece.
     """
     import sentencepiece
@@ -39,7 +38,7 @@ def vocabulary(path: str) -> tuple[dict[str, float], float]:
     model = sentencepiece.SentencePieceProcessor(model_file=path)
     plain = [i for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
     total = sum(1.0 / (rank + 2.7) for rank in range(len(plain)))
-    score = {p: -math.log((rank + 2.7) * total) for rank, i in enumerate(plain) if len(p := model.id_to_piece(i)) <= MAX_PIECE}
+    score = {model.id_to_piece(i): -math.log((rank + 2.7) * total) for rank, i in enumerate(plain)}
     return score, -math.log((len(plain) + 2.7) * total)
 
 
