@@ -130,6 +130,54 @@ def test_suffix_array_over_words():
                 assert (left == 0 or lcp[left] < length) and (right == n - 1 or lcp[right + 1] < length)
 
 
+def brute_maximal(w, least):
+    """All sequences of at least ``least`` symbols found twice or more that no symbol extends on either side."""
+    at = {}
+    for i in range(len(w)):
+        for j in range(i + least, len(w) + 1):
+            at.setdefault(tuple(w[i:j]), []).append(i)
+    out = {}
+    for x, places in at.items():
+        before = {w[i - 1] if i else None for i in places}
+        after = {w[i + len(x)] if i + len(x) < len(w) else None for i in places}
+        if len(places) > 1 and (len(before) > 1 or None in before) and (len(after) > 1 or None in after):
+            out[x] = places
+    return out
+
+
+def test_maximal_repeats_match_brute_force():
+    r = np.random.default_rng(3)
+    for alphabet in (1, 2, 3, 6):
+        for n in (0, 1, 6, 25, 60):
+            for least in (1, 3, 5):
+                s = r.integers(0, alphabet, n)
+                order, lcp = repetition.repeats(s)
+                length, place, start, stop = repetition.maximal_repeats(s, order, lcp, least)
+                w = s.tolist()
+                want = brute_maximal(w, least)
+                assert sorted(tuple(w[p : p + k]) for k, p in zip(length.tolist(), place.tolist())) == sorted(want)
+                covered = {i for a, b in zip(start.tolist(), stop.tolist()) for i in range(a, b)}
+                assert covered == {i for x, places in want.items() for p in places for i in range(p, p + len(x))}
+
+
+def test_verdict_figures_match_brute_force(spark):
+    want = {}
+    for d, t, *_ in rows():
+        ws = WORD.findall(t or "")
+        if len(ws) > 400 or d is None:
+            continue
+        found = brute_maximal(ws, repetition.MIN_REPEAT)
+        covered = {i for x, places in found.items() for p in places for i in range(p, p + len(x))}
+        share = sum(len(ws[i]) for i in covered) / max(1, sum(map(len, ws)))
+        longest = max(map(len, found), default=0)
+        want[d] = (round(share, 6), longest, len(found), share <= repetition.MAX_COVERED and longest <= repetition.MAX_LONGEST)
+    got = {r["doc_id"]: r for r in repetition.repetition_rules(frame(spark)).collect()}
+    for d, (share, longest, n, fine) in want.items():
+        r = got[d]
+        assert (r["covered_fraction"], r["longest_repeat"], r["n_maximal_repeats"]) == (share, longest, n), d
+        assert r["kept"] == (fine and not r["base_failed"])
+
+
 def test_repetition_rules_match_brute_force(spark):
     want = []
     for d, t, *_ in rows():
@@ -172,6 +220,27 @@ def test_language_vectors_are_bound_and_bundled():
     assert (v[0] == want).all() and (v[3] == 2 * want).all() and n.tolist() == [2, 0, 0, 4] and not v[1].any()
 
 
+def test_language_vectors_of_many_letters_take_bounded_memory():
+    import time
+    import tracemalloc
+
+    r = np.random.default_rng(7)
+    texts_ = ["".join(map(chr, r.integers(0x4E00, 0x9F00, 16).tolist())) for _ in range(10_000)]
+    hyperlang.letter_table()
+    began = time.process_time()
+    hyperlang.Profiles().vectors(texts_)
+    took = time.process_time() - began
+    p = hyperlang.Profiles()
+    tracemalloc.start()
+    v, n = p.vectors(texts_)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 300e6 and took < 10  # 2 to 4 seconds on a free machine
+    for i in (0, 17, 9999):  # both ways of summing agree
+        one, m = hyperlang.Profiles().vectors([texts_[i]])
+        assert (one[0] == v[i]).all() and m[0] == n[i] == 16
+
+
 def test_language_held_out_accuracy(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     languages, proto = hyperlang.train(docs.where(~hyperlang.held_out()))
@@ -208,6 +277,46 @@ def test_ordinal_regression_orders_grades():
     assert toxicity.fit([(["a"], 0)]).weights == {} and toxicity.fit([]).weights == {}
 
 
+def test_toxicity_on_held_out_rows(spark):
+    """Fitted without a quarter of the labelled rows, judged on those."""
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet").where("toxic is not null")
+    out = hyperlang.held_out()
+    model = toxicity.fit(toxicity.labelled(docs, labels.where(~out)))
+    own = labels.where(out).withColumnRenamed("toxic", "label")
+    got = toxicity.score_toxicity(docs.join(own, "doc_id", "left_semi"), model).join(own, "doc_id").select("label", "toxic").collect()
+    bad, clean = [r["toxic"] for r in got if r["label"]], [r["toxic"] for r in got if not r["label"]]
+    print("held out:", sum(bad), len(bad), sum(clean), len(clean))
+    assert sum(bad) > 0.9 * len(bad) and sum(clean) < 0.05 * len(clean)
+
+
+def test_ordinal_gradient_is_that_of_the_likelihood():
+    """The fitted point of a small, unpenalised problem: no step along any coordinate raises the likelihood."""
+    r = random.Random(4)
+    data = []
+    for _ in range(400):
+        t = [w for w in "abcd" if r.random() < 0.5]
+        score = 1.5 * ("a" in t) + 0.8 * ("b" in t) + r.gauss(0, 1)
+        data.append((t, sum(score > x for x in (0.5, 1.5))))
+    model = toxicity.fit(data, l1=0.0, l2=0.0, steps=2000, min_rows=1)
+
+    def likelihood(weights, thresholds):
+        total = 0.0
+        for t, g in data:
+            above = [1.0, *(1 / (1 + math.exp(b - sum(weights.get(w, 0.0) for w in t))) for b in thresholds), 0.0]
+            total += math.log(max(above[g] - above[g + 1], 1e-12))
+        return total
+
+    best = likelihood(model.weights, model.thresholds)
+    assert {"a", "b"} <= set(model.weights)
+    for step in (-0.05, 0.05):
+        for w in model.weights:
+            assert likelihood({**model.weights, w: model.weights[w] + step}, model.thresholds) <= best + 1e-6
+        for j in range(len(model.thresholds)):
+            moved = [b + step * (i == j) for i, b in enumerate(model.thresholds)]
+            assert likelihood(model.weights, moved) <= best + 1e-6
+
+
 def test_toxicity_on_the_table(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
@@ -368,6 +477,16 @@ def test_leaf_blocks():
     assert "<nav" in got[0].context and "<nav" not in got[1].context and got[0].link_chars == 4
 
 
+def test_quotes_delimit_only_after_an_equals_sign():
+    page = "<div><p title=it's>It's one</p><p data-x = 'a>b' \"odd>two</p><p class=\"c>d\">three</p></div><p a='x"
+    assert [x.text for x in html_extract.leaves(page)][:3] == ["It's one", "two", "three"]
+    import time
+
+    began = time.process_time()
+    html_extract.leaves("<p " + "a=\"b\" c='d' " * 20_000)
+    assert time.process_time() - began < 5
+
+
 def test_tags_without_an_end_take_no_text_with_them():
     article = "<article><p>The whole article stays.</p></article>"
     texts_of = lambda page: [b.text for b in html_extract.leaves(page)]
