@@ -144,12 +144,6 @@ class WordIds:
         return np.insert(ids, total[offsets[1:]], END_ID), np.diff(total[offsets]) + 1
 
 
-@lru_cache(maxsize=1)
-def _known_words(path: str) -> WordIds:
-    """One for each worker process, so that later tasks find the words of earlier ones."""
-    return WordIds(path)
-
-
 def binary_pieces(sizes: np.ndarray, most: int = MAX_LENGTH) -> tuple[np.ndarray, np.ndarray]:
     """Row number and length of the pieces of sequences of the given sizes, in order; the lengths are
     powers of two up to ``most``, longest first."""
@@ -165,7 +159,7 @@ def _packer(path: str, most: int, keep_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         gc.disable()  # the remembered words are many and make no cycles
         try:
-            yield from cut_up(batches, _known_words(path))
+            yield from cut_up(batches, WordIds(path))  # of this task: idle workers hold no words
         finally:
             gc.enable()
 
