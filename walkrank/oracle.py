@@ -149,11 +149,11 @@ class Sql:
 
     def alias(self) -> str:
         """(s, slot, low, high, d): alias slots from running sums of gaps and surpluses."""
-        e = self.add("SELECT s, d, tot, row_number() OVER (PARTITION BY s ORDER BY d) - 1 AS slot, count(*) OVER (PARTITION BY s) AS degree, w_int * count(*) OVER (PARTITION BY s) AS mass FROM adj")
-        gap = self.add(f"SELECT *, sum(tot - mass) OVER (PARTITION BY s ORDER BY slot) AS g1, tot - mass AS g FROM {e} WHERE mass < tot")
-        rich = self.add(f"SELECT *, sum(mass - tot) OVER (PARTITION BY s ORDER BY slot) AS s1, mass - tot AS r FROM {e} WHERE mass > tot")
+        e = self.add("SELECT s, d, CAST(tot AS BIGINT) AS tot, row_number() OVER (PARTITION BY s ORDER BY d) - 1 AS slot, count(*) OVER (PARTITION BY s) AS degree, CAST(w_int * count(*) OVER (PARTITION BY s) AS BIGINT) AS mass FROM adj")
+        gap = self.add(f"SELECT *, CAST(sum(tot - mass) OVER (PARTITION BY s ORDER BY slot) AS BIGINT) AS g1, tot - mass AS g FROM {e} WHERE mass < tot")
+        rich = self.add(f"SELECT *, CAST(sum(mass - tot) OVER (PARTITION BY s ORDER BY slot) AS BIGINT) AS s1, mass - tot AS r FROM {e} WHERE mass > tot")
         return self.add(
-            f"""SELECT s, slot, degree, tot, 0 AS low, least(mass, tot) AS high, d FROM {e} UNION ALL
+            f"""SELECT s, slot, degree, tot, 0::BIGINT AS low, least(mass, tot) AS high, d FROM {e} UNION ALL
             SELECT a.s, a.slot, a.degree, a.tot, a.mass + greatest(g1 - g, s1 - r) - (g1 - g), a.mass + least(g1, s1) - (g1 - g), b.d FROM {gap} a JOIN {rich} b ON a.s = b.s AND g1 - g < s1 AND s1 - r < g1"""
         )
 
