@@ -85,16 +85,16 @@ def w5_theta(spark: SparkSession, sf_dir: str, graph: str = "purchase", budget:
     return [{"theta": t, **_timed(spark, lambda t=t: _done(_walks(g, budget, theta=t))), "items": cost.predict_io(cost.plan_for(lengths, *g.size, t), *g.size)["items"]} for t in ("adaptive", 1, 3)]
 
 
-def w6_resources(spark: SparkSession, sf_dir: str, budget: int = 1000, iterations: int = 50, cores=(1, 2, 4, 8)) -> list[dict]:
+def w6_resources(spark: SparkSession, sf_dir: str, graph: str = "docword", budget: int = 1000, iterations: int = 50, cores=(1, 2, 4, 8)) -> list[dict]:
     """Time against cores: each point runs in a local session of its own with so many of them."""
     out = []
     for n in cores:
-        run = subprocess.run([sys.executable, "-m", "walkrank.workloads", f"--cores={n}", sf_dir, f"point:{budget}:{iterations}"], capture_output=True, text=True, check=True, cwd=Path(__file__).parent.parent)
+        run = subprocess.run([sys.executable, "-m", "walkrank.workloads", f"--cores={n}", sf_dir, f"point:{graph}:{budget}:{iterations}"], capture_output=True, text=True, check=True, cwd=Path(__file__).parent.parent)
         out += [{"cores": n, **json.loads(x)} for x in run.stdout.splitlines() if x.startswith("{")]
     return out
 
 
-def resource_point(spark: SparkSession, sf_dir: str, budget: int, iterations: int, graph: str = "docword") -> list[dict]:
+def resource_point(spark: SparkSession, sf_dir: str, graph: str, budget: int, iterations: int) -> list[dict]:
     g = build_graph(spark, sf_dir, graph)
     _ = g.adjacency, g.size, g.moves("dst")
     return [{"method": "walks", **_timed(spark, lambda: _done(_walks(g, budget)))}, {"method": "rounded", **_timed(spark, lambda: _done(rounding.rounded_dp(g, EPS, iterations)))}]
@@ -126,15 +126,15 @@ def w8_rounding_growth(spark: SparkSession, sf_dir: str, graph: str = "docword",
     return [{"iteration": i, "nonzero": n, "clock_s": round(t, 3)} for (i, n), t in timed]
 
 
-def w9_growth_in_budget(spark: SparkSession, sf_dir: str, budgets=(250, 500, 1000, 2000)) -> list[dict]:
-    g = build_graph(spark, sf_dir, "clicks")
+def w9_growth_in_budget(spark: SparkSession, sf_dir: str, graph: str = "clicks", budgets=(250, 500, 1000, 2000)) -> list[dict]:
+    g = build_graph(spark, sf_dir, graph)
     _ = g.adjacency
     return [{"budget": b, **_timed(spark, lambda b=b: _done(_walks(g, b)))} for b in budgets]
 
 
-def w10_density(spark: SparkSession, sf_dir: str, budget: int = 500, iterations: int = 45) -> list[dict]:
+def w10_density(spark: SparkSession, sf_dir: str, graphs=("clicks", "docword", "supply"), budget: int = 500, iterations: int = 45) -> list[dict]:
     out = []
-    for name in ("clicks", "docword", "supply"):
+    for name in graphs:
         g = build_graph(spark, sf_dir, name)
         n, m = g.size
         for method, run in (("walks", lambda g=g: _done(_walks(g, budget))), ("rounded", lambda g=g: _done(rounding.rounded_dp(g, EPS, iterations)))):
@@ -155,7 +155,8 @@ def main(argv: list[str]) -> None:
     spark.sparkContext.setLogLevel("ERROR")
     for name in argv[1:]:
         if name.startswith("point:"):
-            rows = resource_point(spark, argv[0], *map(int, name.split(":")[1:]))
+            _, graph, budget, iterations = name.split(":")
+            rows = resource_point(spark, argv[0], graph, int(budget), int(iterations))
         else:
             rows = [{"workload": name, **row} for row in WORKLOADS[name](spark, argv[0])]
         for row in rows:
