@@ -2,13 +2,14 @@ import hashlib
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
 
 from tests.llm.fixtures import frame, rows
 from walkrank.llm import components, fingerprint_index, simhash, suffix_dedup, windows
-from walkrank.llm.text import words_of
+from walkrank.llm.text import coded, words_of
 
 WORD = re.compile("[^\\x20\\x09-\\x0D]+")
 BIG = 1 << 63
@@ -79,6 +80,25 @@ def test_index_dedup_matches_brute_force(spark, width, gram, batches):
     compare(got, data, brute_words(documents(data), width), 3)
 
 
+@pytest.mark.parametrize("bits", [1, 3])
+def test_index_dedup_with_colliding_hashes_matches_brute_force(spark, bits):
+    data = without_id_clash(rows())
+    got = fingerprint_index.deduplicate(frame(spark, data), 6, 2, 3, max_runs=1, bits=bits)
+    compare(got, data, brute_words(documents(data), 6), 3)
+
+
+def test_dealer_knows_no_repeat_by_hash_alone():
+    words = [*"abcdabce", *"abcdabcd", *"abcdabcd"]
+    symbols, offsets = np.zeros(24, np.uint64), np.array([0, 8, 16, 24])
+    shape = windows.Shape(8, 2)
+    dealer = fingerprint_index.VerifyingDealer(1, shape)
+    ids, names = coded(pa.array(words, pa.large_string()))
+    assert not list(dealer.take(windows.runs_of(symbols, offsets, shape), offsets, ids, names, np.array([1, 2, 3]), np.zeros(3, np.int64)))
+    got = windows.unpack(dealer.deal().column("data")[0].as_py())
+    assert len(got) == 3 and len({*zip(got["anchor"].tolist(), got["segment"].tolist())}) == 1
+    assert not got["known"].any()  # the first one is unequal; the others are verified later
+
+
 def test_whole_tables_match_brute_force(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     data = [tuple(r) for r in docs.select("doc_id", "text").collect()]
@@ -231,8 +251,6 @@ def test_components_on_a_long_path_and_a_star(spark):
 
 
 def test_words_split_on_ascii_space_only():
-    import pyarrow as pa
-
     t = ["\x1c odd \x0b space\x0c end\x1f", "", " a b  c d ", "日本 語"]
     offsets, flat = words_of(pa.array(t, pa.large_string()))
     flat = flat.to_pylist()

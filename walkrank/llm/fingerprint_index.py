@@ -3,8 +3,12 @@
 The index is a list of immutable runs. A run holds, for each shard, the sorted fingerprints (anchor and
 segment hashes, see ``windows``) of the windows first seen in one batch of documents, with the document
 that showed them first. Each new batch is merge-joined, shard by shard, with all runs; runs are
-compacted into one when there are too many. Fingerprints that settle nothing (equal anchors, unequal
-segments) are verified on the words themselves.
+compacted into one when there are too many.
+
+Fingerprints only bring windows together; nothing is removed on their word. A map task compares the
+words of runs with equal fingerprints among the runs that it holds, and passes on the first of them.
+Runs of different documents that share an anchor after that are fetched and verified window by window.
+Unequal words with equal hashes therefore cost time, never a wrong removal or a missed one.
 """
 
 from __future__ import annotations
@@ -29,6 +33,8 @@ from .windows import (
     Shape,
     by_anchor,
     by_document,
+    contested,
+    first_equal,
     gram_hashes,
     pack,
     per_document,
@@ -36,7 +42,6 @@ from .windows import (
     runs_of,
     same_as_previous,
     spans,
-    undecided,
     unpack,
     window_hashes,
 )
@@ -48,21 +53,62 @@ MAX_RUNS = 2
 _RUN = 2
 
 
-def _symbols(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, pa.Array]:
-    """Word hashes of all texts, offsets, and the words."""
+_PLACED = np.dtype([*RUN.descr, ("at", "<i8")])
+
+
+def _symbols(batch: pa.RecordBatch, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, pa.Array]:
+    """Word hashes of all texts, offsets, word numbers, and the dictionary of the words."""
     offsets, flat = words_of(texts_of(batch))
     ids, names = coded(flat)
     h = xxhash.xxh64_intdigest
-    table = np.fromiter((h(w) for w in names.to_pylist()), dtype=np.uint64, count=len(names))
-    return table[ids], offsets, flat
+    table = np.fromiter((h(w) for w in names.to_pylist()), dtype=np.uint64, count=len(names)) >> np.uint64(64 - bits)
+    return table[ids], offsets, ids, names
+
+
+def numbered(parts: list[tuple[np.ndarray, pa.Array]]) -> np.ndarray:
+    """Several lists of words, each coded by a dictionary of its own, as numbers of one dictionary."""
+    if not parts:
+        return np.zeros(0, np.int32)
+    number = pa.concat_arrays([names for _, names in parts]).dictionary_encode().indices.to_numpy(zero_copy_only=False)
+    base = np.cumsum([0, *(len(names) for _, names in parts)]).tolist()
+    return np.concatenate([number[b + ids] for b, (ids, _) in zip(base, parts)])
+
+
+class VerifyingDealer(Dealer):
+    """Knows a run as a repeat only after comparing its words with those of the first such run."""
 
+    row = _PLACED
 
-def _extract(shape: Shape, shards: int):
+    def __init__(self, shards: int, shape: Shape) -> None:
+        super().__init__(shards, within_document=False)
+        self.width, self.words, self.n_words = shape.width, [], 0
+
+    def take(self, got: dict[str, np.ndarray], offsets: np.ndarray, ids: np.ndarray, names: pa.Array, k1: np.ndarray, k2: np.ndarray) -> Iterator[pa.RecordBatch]:
+        self.words.append((ids.astype(np.int32), names))
+        got["at"] = self.n_words + offsets[got["doc"]] + got["start"]
+        self.n_words += len(ids)
+        yield from self.add(got, k1, k2)
+
+    def repeats(self, r: np.ndarray) -> np.ndarray:
+        repeat, word = repeats_in(r, within_document=False), numbered(self.words)
+        self.words, self.n_words = [], 0
+        live, first = np.flatnonzero(repeat), first_equal(r)
+        repeat[live[r["count"][live] != r["count"][first[live]]]] = False
+        live = np.flatnonzero(repeat)
+        for k in range(int(r["count"][live].max(initial=0)) - 1 + self.width):
+            live = live[k < r["count"][live] - 1 + self.width]
+            same = word[r["at"][live] + k] == word[r["at"][first[live]] + k]
+            repeat[live[~same]] = False
+            live = live[same]
+        return repeat
+
+
+def _extract(shape: Shape, shards: int, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        dealer = Dealer(shards, within_document=False)
+        dealer = VerifyingDealer(shards, shape)
         for b in slices(batches, limit=1 << 20):
-            symbols, offsets, _ = _symbols(b)
-            yield from dealer.add(runs_of(symbols, offsets, shape), *(b.column(k).to_numpy(zero_copy_only=False) for k in ("k1", "k2")))
+            symbols, offsets, ids, names = _symbols(b, bits)
+            yield from dealer.take(runs_of(symbols, offsets, shape), offsets, ids, names, *(b.column(k).to_numpy(zero_copy_only=False) for k in ("k1", "k2")))
         last = dealer.deal()
         yield pa.RecordBatch.from_arrays([*last.columns], names=["shard", "data"])
 
@@ -78,7 +124,9 @@ def merge_join(old: np.ndarray, new: np.ndarray) -> np.ndarray:
 
 
 def _merge(shape: Shape, compact: bool):
-    """One shard: new runs against the index. Emits repeats, undecided runs and the shard's next run."""
+    """One shard: new runs against the index. Emits repeats that map tasks verified, runs to be verified
+    and the shard's next run, which keeps the first run of each fingerprint. A run that it leaves out
+    has been emitted here, so the verification, which is over all batches, still sees it."""
 
     def run(table: pa.Table) -> pa.Table:
         old, new = [np.zeros(0, RUN)], [np.zeros(0, RUN)]
@@ -91,8 +139,7 @@ def _merge(shape: Shape, compact: bool):
         met = merge_join(history, fresh)
         r = by_anchor(np.concatenate((met, fresh)))
         repeat = repeats_in(r, within_document=False)
-        some = undecided(r, repeat)
-        gone, left = np.concatenate((known, r[repeat])), r[some]
+        gone, left = known, r[contested(r)]
         out = per_document(
             np.concatenate((gone["k1"], left["k1"])),
             np.concatenate((gone["k2"], left["k2"])),
@@ -120,15 +167,15 @@ def _merge(shape: Shape, compact: bool):
 class FingerprintIndex:
     """Sorted immutable runs of historical fingerprints, kept in the shared checkpoint folder."""
 
-    def __init__(self, spark, width: int = WIDTH, gram: int = GRAM, shards: int | None = None, max_runs: int = MAX_RUNS) -> None:
-        self.shape, self.max_runs = Shape(width, gram), max_runs
+    def __init__(self, spark, width: int = WIDTH, gram: int = GRAM, shards: int | None = None, max_runs: int = MAX_RUNS, bits: int = 64) -> None:
+        self.shape, self.max_runs, self.bits = Shape(width, gram), max_runs, bits
         self.shards = shards or 2 * partitions(spark)
         self.runs: list[DataFrame] = []
 
     def add(self, docs: DataFrame) -> DataFrame:
         """Merge a batch keyed by (k1, k2, text) whose ids are larger than all before; returns its
-        (k1, k2, kind, data) findings: repeats, and undecided runs of this and of earlier batches."""
-        new = docs.mapInArrow(_extract(self.shape, self.shards), "shard int, data binary").withColumn("kind", F.lit(0))
+        (k1, k2, kind, data) findings: repeats, and runs of this and of earlier batches to be verified."""
+        new = docs.mapInArrow(_extract(self.shape, self.shards, self.bits), "shard int, data binary").withColumn("kind", F.lit(0))
         compact = len(self.runs) >= self.max_runs
         for r in self.runs:
             new = new.union(r)
@@ -140,39 +187,32 @@ class FingerprintIndex:
         return found.where(F.col("kind") != _RUN)
 
 
-def _segments(shape: Shape, shards: int):
-    """Words of undecided runs, dealt by anchor."""
+def _segments(shape: Shape, shards: int, bits: int):
+    """Words of contested runs, dealt by anchor: for each slice of texts and shard the pieces, then their
+    words joined by spaces."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list[tuple[np.ndarray, bytes]]] = {}
-        size = 0
-
-        def deal() -> pa.RecordBatch:
-            keys = sorted(held)
-            data = [np.array([len(held[s])], "<i8").tobytes() + b"".join(p.tobytes() for p, _ in held[s]) + b" ".join(x for _, x in held[s]) for s in keys]
-            held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(keys, pa.int32()), pa.array(data, pa.binary())], names=["shard", "data"])
-
-        for b in slices(batches):
-            symbols, offsets, flat = _symbols(b)
+        for b in slices(batches, limit=1 << 21):
+            symbols, offsets, ids, names = _symbols(b, bits)
             r = runs_of(symbols, offsets, shape)
-            edge = np.searchsorted(r["doc"], np.arange(b.num_rows + 1))
-            k1, k2 = (b.column(k).to_pylist() for k in ("k1", "k2"))
-            for i, blobs in enumerate(b.column("data").to_pylist()):
-                want = np.unique(spans(blobs)["a"])
-                at = edge[i] + np.searchsorted(r["start"][edge[i] : edge[i + 1]], want)
-                for j in at.tolist():
-                    start, count = int(r["start"][j]), int(r["count"][j])
-                    first = int(offsets[i]) + start
-                    raw = " ".join(flat[first : first + count - 1 + shape.width].to_pylist()).encode("utf-8", "surrogatepass")
-                    shard = int((int(r["anchor"][j]) >> 9) % shards)
-                    held.setdefault(shard, []).append((np.array([(k1[i], k2[i], start, count)], PIECE), raw))
-                    size += len(raw)
-            if size >= 1 << 23:
-                yield deal()
-                size = 0
-        if held:
-            yield deal()
+            places = [offsets[i] + spans(blobs)["a"] for i, blobs in enumerate(b.column("data").to_pylist())]
+            at = np.searchsorted(offsets[r["doc"]] + r["start"], np.unique(np.concatenate(places)))
+            shard = ((r["anchor"][at] >> np.uint64(9)) % np.uint64(shards)).astype(np.int64)
+            by = np.argsort(shard, kind="stable")
+            at, shard = at[by], shard[by]
+            doc, size = r["doc"][at], r["count"][at] - 1 + shape.width
+            pieces = np.empty(len(at), PIECE)
+            pieces["k1"], pieces["k2"] = (b.column(k).to_numpy(zero_copy_only=False)[doc] for k in ("k1", "k2"))
+            pieces["start"], pieces["count"] = r["start"][at], r["count"][at]
+            first = np.flatnonzero(np.concatenate(([True], shard[1:] != shard[:-1])))
+            ends, before = np.append(first[1:], len(at)), np.concatenate(([0], np.cumsum(size)))
+            data = []
+            for x, y in zip(first.tolist(), ends.tolist()):
+                n = before[x:y] - before[x]
+                place = np.repeat(offsets[doc[x:y]] + pieces["start"][x:y] - n, size[x:y]) + np.arange(before[y] - before[x])
+                words = b" ".join(names.take(pa.array(ids[place])).cast(pa.large_binary()).to_pylist())
+                data.append(np.array([y - x], "<i8").tobytes() + pieces[x:y].tobytes() + words)
+            yield pa.RecordBatch.from_arrays([pa.array(shard[first], pa.int32()), pa.array(data, pa.binary())], names=["shard", "data"])
 
     return run
 
@@ -203,9 +243,9 @@ def _verify(shape: Shape):
             d = d.as_py()
             n = int(np.frombuffer(d, "<i8", 1)[0])
             pieces.append(np.frombuffer(d, PIECE, n, 8))
-            words += d[8 + n * PIECE.itemsize :].split()
-        p = np.concatenate(pieces)
-        ids, _ = coded(pa.array(words, pa.large_binary()))
+            ids, names = coded(words_of(pa.array([d[8 + n * PIECE.itemsize :]], pa.large_binary()).cast(pa.large_string()))[1])
+            words.append((ids.astype(np.int32), names))
+        p, ids = np.concatenate(pieces), numbered(words)
         begin = np.cumsum(p["count"] - 1 + shape.width) - (p["count"] - 1 + shape.width)
         seg = np.repeat(np.arange(len(p)), p["count"])
         shift = np.arange(len(seg)) - np.repeat(np.cumsum(p["count"]) - p["count"], p["count"])
@@ -246,17 +286,18 @@ def _finish(with_text: bool):
     return run
 
 
-def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, batches: int = BATCHES, max_runs: int = MAX_RUNS, with_text: bool = True, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, batches: int = BATCHES, max_runs: int = MAX_RUNS, with_text: bool = True, id_col: str = "doc_id", text_col: str = "text", bits: int = 64) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_words, n_removed, kept_sha256 [, kept_text].
 
     Removes each word covered by ``width`` consecutive words that also start in a document with a
     smaller id. The table enters the index in ``batches`` ranges of ids; the result does not depend on
     their number. Null text: no words. Null ids come last, as one more document per text. Rows equal in
-    id and text are one document; rows with one id and unequal texts are ordered by a hash of the text.
+    id and text are one document; rows with one id and unequal texts are ordered by a hash of the text. ``bits`` of a
+    word's hash enter the fingerprints; the result does not depend on their number.
     """
     rows = keyed(docs, id_col, text_col)
     spark = docs.sparkSession
-    index = FingerprintIndex(spark, width, gram, max_runs=max_runs)
+    index = FingerprintIndex(spark, width, gram, max_runs=max_runs, bits=bits)
     edges = rows.approxQuantile("k1", [i / batches for i in range(1, batches)], 0.05) if batches > 1 else []
     edges = sorted({int(e) for e in edges if e < NO_ID})
     found = None
@@ -269,7 +310,7 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, batches:
         got = index.add(part)
         found = got if found is None else found.union(got)
     left = rows.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
-    more = left.mapInArrow(_segments(index.shape, index.shards), "shard int, data binary").groupBy("shard").applyInArrow(_verify(index.shape), PER_DOCUMENT)
+    more = left.mapInArrow(_segments(index.shape, index.shards, index.bits), "shard int, data binary").groupBy("shard").applyInArrow(_verify(index.shape), PER_DOCUMENT)
     gone = by_document(found.where(F.col("kind") == REPEAT).union(more), REPEAT)
     joined = rows.join(gone, ["k1", "k2"], "left").select("k1", "k2", "text", "data")
     done = joined.mapInArrow(_finish(with_text), "k1 long, n_words long, n_removed long, kept_sha256 string" + (", kept_text string" if with_text else ""))

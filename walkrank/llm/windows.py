@@ -7,7 +7,8 @@ with one anchor form a run, whose symbols are its segment. Runs travel as column
 each map task and shard.
 
 Where runs have equal segments all their windows are equal, and all but the first are repeats. Runs
-with equal anchors but unequal segments are undecided; only those are compared symbol by symbol later.
+with equal anchors but unequal segments are undecided and are compared symbol by symbol later. How far
+the hash of a segment is trusted is the caller's choice: for words it is not (``fingerprint_index``).
 """
 
 from __future__ import annotations
@@ -124,11 +125,16 @@ def same_as_previous(r: np.ndarray, fields: tuple[str, ...]) -> np.ndarray:
     return out
 
 
+def first_equal(r: np.ndarray) -> np.ndarray:
+    """For runs in order: the place of the first run with the same anchor and segment."""
+    return np.maximum.accumulate(np.where(same_as_previous(r, ("anchor", "segment")), 0, np.arange(len(r))))
+
+
 def repeats_in(r: np.ndarray, within_document: bool) -> np.ndarray:
     """For runs in order: which are repeats of an earlier equal run (in another document only, unless
     ``within_document``). The same run seen twice, through a repeated row, is no repeat."""
     same = same_as_previous(r, ("anchor", "segment"))
-    first = np.maximum.accumulate(np.where(same, 0, np.arange(len(r))))
+    first = first_equal(r)
     other = (r["k1"] != r["k1"][first]) | (r["k2"] != r["k2"][first])
     return same & (other | (r["start"] != r["start"][first]) if within_document else other)
 
@@ -140,14 +146,20 @@ class Dealer:
     shard gets a frequent run once per block, however many documents hold it.
     """
 
+    row = RUN
+
     def __init__(self, shards: int, within_document: bool) -> None:
         self.shards, self.within = shards, within_document
         self.held: list[np.ndarray] = []
         self.size = 0
 
+    def repeats(self, r: np.ndarray) -> np.ndarray:
+        """Which of the held runs (in order) are known to be repeats."""
+        return repeats_in(r, self.within)
+
     def add(self, got: dict[str, np.ndarray], k1: np.ndarray, k2: np.ndarray) -> Iterator[pa.RecordBatch]:
-        r = np.zeros(len(got["doc"]), RUN)
-        for f in ("anchor", "segment", "start", "count"):
+        r = np.zeros(len(got["doc"]), self.row)
+        for f in got.keys() - {"doc"}:
             r[f] = got[f]
         r["k1"], r["k2"] = k1[got["doc"]], k2[got["doc"]]
         self.held.append(r)
@@ -156,9 +168,9 @@ class Dealer:
             yield self.deal()
 
     def deal(self) -> pa.RecordBatch:
-        r = order_runs(np.concatenate(self.held) if self.held else np.zeros(0, RUN))
+        r = order_runs(np.concatenate(self.held) if self.held else np.zeros(0, self.row))
         self.held, self.size = [], 0
-        r["known"] = repeats_in(r, self.within)
+        r["known"] = self.repeats(r)
         mixed = np.where(r["known"] > 0, r["k1"].view(np.uint64) * _ODD[0, 0] ^ r["k2"].view(np.uint64), r["anchor"])
         shard = ((mixed >> np.uint64(7)) % np.uint64(self.shards)).astype(np.int64)
         by = np.argsort(shard, kind="stable")
@@ -211,6 +223,16 @@ def undecided(r: np.ndarray, repeat: np.ndarray) -> np.ndarray:
     return ~repeat & (kinds[group] > 1)
 
 
+def contested(r: np.ndarray) -> np.ndarray:
+    """Runs (in order) whose anchor occurs in more than one document."""
+    if not len(r):
+        return np.zeros(0, bool)
+    group = np.cumsum(~same_as_previous(r, ("anchor",))) - 1
+    first = np.searchsorted(group, group)
+    other = (r["k1"] != r["k1"][first]) | (r["k2"] != r["k2"][first])
+    return (np.bincount(group, weights=other) > 0)[group]
+
+
 def by_anchor(r: np.ndarray) -> np.ndarray:
     """Full order with runs of one anchor side by side."""
     return r[np.lexsort((r["start"], r["k2"], r["k1"], r["segment"], r["anchor"]))]
