@@ -87,6 +87,13 @@ def test_index_dedup_with_colliding_hashes_matches_brute_force(spark, bits):
     compare(got, data, brute_words(documents(data), 6), 3)
 
 
+@pytest.mark.parametrize("kinds", [1, 3])
+def test_suffix_dedup_with_colliding_hashes_matches_brute_force(spark, kinds):
+    data = without_id_clash(rows())
+    hashes = np.random.default_rng(0).integers(0, 1 << 64, kinds, dtype=np.uint64)[np.arange(256) % kinds]
+    compare(suffix_dedup.deduplicate(frame(spark, data), 20, 8, hashes=hashes), data, brute_bytes(documents(data), 20), 4)
+
+
 def test_dealer_knows_no_repeat_by_hash_alone():
     words = [*"abcdabce", *"abcdabcd", *"abcdabcd"]
     symbols, offsets = np.zeros(24, np.uint64), np.array([0, 8, 16, 24])

@@ -27,6 +27,7 @@ from .text import NO_ID, coded, cut, keyed, partitions, release, slices, spans_u
 from .windows import (
     OPEN,
     PER_DOCUMENT,
+    PLACED,
     REPEAT,
     RUN,
     Dealer,
@@ -34,7 +35,6 @@ from .windows import (
     by_anchor,
     by_document,
     contested,
-    first_equal,
     gram_hashes,
     pack,
     per_document,
@@ -43,6 +43,7 @@ from .windows import (
     same_as_previous,
     spans,
     unpack,
+    verified,
     window_hashes,
 )
 
@@ -53,9 +54,6 @@ MAX_RUNS = 2
 _RUN = 2
 
 
-_PLACED = np.dtype([*RUN.descr, ("at", "<i8")])
-
-
 def _symbols(batch: pa.RecordBatch, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, pa.Array]:
     """Word hashes of all texts, offsets, word numbers, and the dictionary of the words."""
     offsets, flat = words_of(texts_of(batch))
@@ -77,7 +75,7 @@ def numbered(parts: list[tuple[np.ndarray, pa.Array]]) -> np.ndarray:
 class VerifyingDealer(Dealer):
     """Knows a run as a repeat only after comparing its words with those of the first such run."""
 
-    row = _PLACED
+    row = PLACED
 
     def __init__(self, shards: int, shape: Shape) -> None:
         super().__init__(shards, within_document=False)
@@ -92,15 +90,7 @@ class VerifyingDealer(Dealer):
     def repeats(self, r: np.ndarray) -> np.ndarray:
         repeat, word = repeats_in(r, within_document=False), numbered(self.words)
         self.words, self.n_words = [], 0
-        live, first = np.flatnonzero(repeat), first_equal(r)
-        repeat[live[r["count"][live] != r["count"][first[live]]]] = False
-        live = np.flatnonzero(repeat)
-        for k in range(int(r["count"][live].max(initial=0)) - 1 + self.width):
-            live = live[k < r["count"][live] - 1 + self.width]
-            same = word[r["at"][live] + k] == word[r["at"][first[live]] + k]
-            repeat[live[~same]] = False
-            live = live[same]
-        return repeat
+        return verified(r, repeat, word, self.width)
 
 
 def _extract(shape: Shape, shards: int, bits: int):
@@ -139,7 +129,7 @@ def _merge(shape: Shape, compact: bool):
         met = merge_join(history, fresh)
         r = by_anchor(np.concatenate((met, fresh)))
         repeat = repeats_in(r, within_document=False)
-        gone, left = known, r[contested(r)]
+        gone, left = known, r[contested(r, within_document=False)]
         out = per_document(
             np.concatenate((gone["k1"], left["k1"])),
             np.concatenate((gone["k2"], left["k2"])),

@@ -1,7 +1,8 @@
 """Repeated byte strings of at least ``width`` bytes, by suffix sorting.
 
-1. Windows are routed by anchors (see ``windows``); runs with equal segments are settled by their hashes.
-2. The segments of undecided runs meet in the shard of their anchor. There a two-stage suffix sort
+1. Windows are routed by anchors (see ``windows``). Of runs that a map task holds and that are equal byte
+   for byte it passes on the first; that alone is settled without sorting.
+2. The segments of all runs that share an anchor after that meet in its shard. There a two-stage suffix sort
    orders all suffixes of the shard's segments: suffixes smaller than their successor are sorted
    directly, the others are induced by one scan over the first-byte buckets. Common prefixes of
    neighbours, compared byte for byte, give the classes of equal windows.
@@ -20,7 +21,23 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .text import cut, keyed, partitions, release, slices, spans_union
-from .windows import OPEN, PER_DOCUMENT, REPEAT, Dealer, Shape, by_document, per_document, runs_of, settle, spans, unpack
+from .windows import (
+    OPEN,
+    PER_DOCUMENT,
+    PLACED,
+    REPEAT,
+    Dealer,
+    Shape,
+    by_anchor,
+    by_document,
+    contested,
+    per_document,
+    repeats_in,
+    runs_of,
+    spans,
+    unpack,
+    verified,
+)
 
 WIDTH = 100
 GRAM = 32
@@ -38,21 +55,60 @@ def _keys(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
     return batch.column("k1").to_numpy(zero_copy_only=False), batch.column("k2").to_numpy(zero_copy_only=False)
 
 
-def _extract(shape: Shape, shards: int):
+def byte_steps(raw: bytes, width: int) -> tuple[np.ndarray, int]:
+    """The eight bytes from each place as one number, without a copy; single bytes for narrow windows."""
+    if width < 8 or len(raw) < 8:
+        return np.frombuffer(raw, np.uint8), 1
+    return np.ndarray((len(raw) - 7,), "<u8", raw, strides=(1,)), 8
+
+
+class VerifyingDealer(Dealer):
+    """Knows a run as a repeat only after comparing its bytes with those of the first such run."""
+
+    row = PLACED
+
+    def __init__(self, shards: int, shape: Shape) -> None:
+        super().__init__(shards, within_document=True)
+        self.width, self.raw, self.n_bytes = shape.width, [], 0
+
+    def take(self, got: dict[str, np.ndarray], offsets: np.ndarray, raw: bytes, k1: np.ndarray, k2: np.ndarray) -> Iterator[pa.RecordBatch]:
+        self.raw.append(raw)
+        got["at"] = self.n_bytes + offsets[got["doc"]] + got["start"]
+        self.n_bytes += len(raw)
+        yield from self.add(got, k1, k2)
+
+    def repeats(self, r: np.ndarray) -> np.ndarray:
+        raw, self.raw, self.n_bytes = b"".join(self.raw), [], 0
+        values, step = byte_steps(raw, self.width)
+        return verified(r, repeats_in(r, self.within), values, self.width, step)
+
+
+def _extract(shape: Shape, shards: int, hashes: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        dealer = Dealer(shards, within_document=True)
+        dealer = VerifyingDealer(shards, shape)
         for b in slices(batches):
             raw, offsets = _raw(b)
-            yield from dealer.add(runs_of(_BYTE[np.frombuffer(raw, np.uint8)], offsets, shape), *_keys(b))
+            yield from dealer.take(runs_of(hashes[np.frombuffer(raw, np.uint8)], offsets, shape), offsets, raw, *_keys(b))
         yield dealer.deal()
 
     return run
 
 
-def _settle(shape: Shape):
+def _meet(shape: Shape):
+    """One shard: the repeats that map tasks verified, and the runs to be sorted."""
+
     def run(table: pa.Table) -> pa.Table:
-        parts = [unpack(d.as_py()) for d in table.column("data")]
-        return pa.Table.from_batches([settle(np.concatenate(parts), shape, within_document=True)])
+        r = np.concatenate([unpack(d.as_py()) for d in table.column("data")])
+        gone, r = r[r["known"] > 0], by_anchor(r[r["known"] == 0])
+        left = r[contested(r, within_document=True)]
+        out = per_document(
+            np.concatenate((gone["k1"], left["k1"])),
+            np.concatenate((gone["k2"], left["k2"])),
+            np.concatenate((np.full(len(gone), REPEAT), np.full(len(left), OPEN))),
+            np.concatenate((gone["start"], left["start"])),
+            np.concatenate((gone["start"] + gone["count"] - 1 + shape.width, left["count"].astype(np.int64))),
+        )
+        return pa.Table.from_batches([out])
 
     return run
 
@@ -157,8 +213,8 @@ def repeated_windows(t: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]
     return order, np.cumsum(lcp < width)
 
 
-def _segments(shape: Shape, shards: int):
-    """Segments of undecided runs, dealt by anchor."""
+def _segments(shape: Shape, shards: int, hashes: np.ndarray):
+    """Segments of contested runs, dealt by anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list[tuple[np.ndarray, bytes]]] = {}
@@ -180,7 +236,7 @@ def _segments(shape: Shape, shards: int):
             for i, blobs in enumerate(b.column("data").to_pylist()):
                 own = raw[offsets[i] : offsets[i + 1]]
                 want = spans(blobs)
-                r = runs_of(_BYTE[np.frombuffer(own, np.uint8)], np.array([0, len(own)]), shape)
+                r = runs_of(hashes[np.frombuffer(own, np.uint8)], np.array([0, len(own)]), shape)
                 at = np.searchsorted(r["start"], np.unique(want["a"]))
                 shard = ((r["anchor"][at] >> np.uint64(9)) % np.uint64(shards)).astype(np.int64)
                 for j, s in zip(at.tolist(), shard.tolist()):
@@ -252,22 +308,25 @@ def _finish(with_text: bool):
     return run
 
 
-def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
-    """(k1, k2, kind, data) rows: packed spans to remove, for documents keyed by (k1, k2, text)."""
+def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hashes: np.ndarray = _BYTE) -> DataFrame:
+    """(k1, k2, kind, data) rows: packed spans to remove, for documents keyed by (k1, k2, text).
+
+    ``hashes`` of the 256 bytes enter the anchors; the result does not depend on them.
+    """
     shape, n = Shape(width, gram), partitions(docs.sparkSession)
     shards = 4 * n
-    runs = docs.mapInArrow(_extract(shape, shards), "shard int, data binary")
-    found = cut(runs.groupBy("shard").applyInArrow(_settle(shape), PER_DOCUMENT))
+    runs = docs.mapInArrow(_extract(shape, shards, hashes), "shard int, data binary")
+    found = cut(runs.groupBy("shard").applyInArrow(_meet(shape), PER_DOCUMENT))
     del runs
     release(docs.sparkSession)
     left = docs.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
-    more = cut(left.mapInArrow(_segments(shape, shards), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT))
+    more = cut(left.mapInArrow(_segments(shape, shards, hashes), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT))
     del left
     release(docs.sparkSession)
     return found.where(F.col("kind") == REPEAT).union(more)
 
 
-def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, with_text: bool = True, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, with_text: bool = True, id_col: str = "doc_id", text_col: str = "text", hashes: np.ndarray = _BYTE) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256 [, kept_text].
 
     Removes each byte covered by a ``width``-byte string that also starts earlier (smaller id, or same
@@ -276,7 +335,7 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, with_text
     byte: kept_text leaves out broken characters at its seams, kept_sha256 is over all kept bytes.
     """
     rows = keyed(docs, id_col, text_col)
-    gone = by_document(repeated_spans(rows, width, gram), REPEAT)
+    gone = by_document(repeated_spans(rows, width, gram, hashes), REPEAT)
     joined = rows.join(gone, ["k1", "k2"], "left").select("k1", "k2", "text", "data")
     schema = "k1 long, k2 long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if with_text else "")
     done = joined.mapInArrow(_finish(with_text), schema)

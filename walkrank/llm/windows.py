@@ -6,9 +6,9 @@ alone; equal windows therefore share their anchor's hash and meet in one shard.
 with one anchor form a run, whose symbols are its segment. Runs travel as columnar blocks: one row for
 each map task and shard.
 
-Where runs have equal segments all their windows are equal, and all but the first are repeats. Runs
-with equal anchors but unequal segments are undecided and are compared symbol by symbol later. How far
-the hash of a segment is trusted is the caller's choice: for words it is not (``fingerprint_index``).
+Where runs have equal segments all their windows are equal, and all but the first are repeats. Hashes of
+segments only propose that: a map task compares the symbols of such runs among those that it holds, and
+what it passes on is compared symbol by symbol wherever an anchor is shared.
 """
 
 from __future__ import annotations
@@ -28,6 +28,8 @@ _ODD = np.random.Generator(np.random.PCG64(77)).integers(0, 1 << 63, (2, 16), dt
 #: Bytes of runs gathered before a map task deals them out.
 DEAL_BYTES = 1 << 24
 RUN = np.dtype([("anchor", "<u8"), ("segment", "<u8"), ("k1", "<i8"), ("k2", "<i8"), ("start", "<i8"), ("count", "<i4"), ("known", "<i4")])
+#: A run with its place among the symbols that a map task holds.
+PLACED = np.dtype([*RUN.descr, ("at", "<i8")])
 SPAN = np.dtype([("a", "<i8"), ("b", "<i8")])
 
 
@@ -139,6 +141,21 @@ def repeats_in(r: np.ndarray, within_document: bool) -> np.ndarray:
     return same & (other | (r["start"] != r["start"][first]) if within_document else other)
 
 
+def verified(r: np.ndarray, repeat: np.ndarray, values: np.ndarray, width: int, step: int = 1) -> np.ndarray:
+    """Those ``repeat``s among placed runs whose symbols equal the first run's; ``values`` holds, for
+    each place, the ``step`` symbols from there on (``width`` is at least ``step``)."""
+    repeat, first, size = repeat.copy(), first_equal(r), r["count"] - 1 + width
+    repeat &= size == size[first]
+    live = np.flatnonzero(repeat)
+    for k in range(0, int(size[live].max(initial=0)), step):
+        live = live[k < size[live]]
+        at = np.minimum(k, size[live] - step)
+        same = values[r["at"][live] + at] == values[r["at"][first[live]] + at]
+        repeat[live[~same]] = False
+        live = live[same]
+    return repeat
+
+
 class Dealer:
     """Gathers a map task's runs, marks the repeats it can already tell, and deals blocks to shards.
 
@@ -213,23 +230,16 @@ def unpack(data: bytes) -> np.ndarray:
     return out
 
 
-def undecided(r: np.ndarray, repeat: np.ndarray) -> np.ndarray:
-    """Runs (in order) that are no repeats but whose anchor also has other segments."""
-    if not len(r):
-        return np.zeros(0, bool)
-    other_anchor = ~same_as_previous(r, ("anchor",))
-    group = np.cumsum(other_anchor) - 1
-    kinds = np.bincount(group, weights=~same_as_previous(r, ("anchor", "segment")))
-    return ~repeat & (kinds[group] > 1)
-
-
-def contested(r: np.ndarray) -> np.ndarray:
-    """Runs (in order) whose anchor occurs in more than one document."""
+def contested(r: np.ndarray, within_document: bool) -> np.ndarray:
+    """Runs (in order) whose anchor occurs in more than one document, or more than once where repeats
+    inside a document count."""
     if not len(r):
         return np.zeros(0, bool)
     group = np.cumsum(~same_as_previous(r, ("anchor",))) - 1
     first = np.searchsorted(group, group)
     other = (r["k1"] != r["k1"][first]) | (r["k2"] != r["k2"][first])
+    if within_document:
+        other |= r["start"] != r["start"][first]
     return (np.bincount(group, weights=other) > 0)[group]
 
 
@@ -255,23 +265,6 @@ PER_DOCUMENT = "k1 long, k2 long, kind int, data binary"
 REPEAT, OPEN = 0, 1
 
 
-def settle(r: np.ndarray, shape: Shape, within_document: bool) -> pa.RecordBatch:
-    """What a shard can say of its runs: repeats as symbol spans, undecided runs as (start, count)."""
-    known = r[r["known"] > 0]
-    r = by_anchor(r[r["known"] == 0])
-    repeat = repeats_in(r, within_document)
-    some = undecided(r, repeat)
-    gone = np.concatenate((known, r[repeat]))
-    left = r[some]
-    return per_document(
-        np.concatenate((gone["k1"], left["k1"])),
-        np.concatenate((gone["k2"], left["k2"])),
-        np.concatenate((np.full(len(gone), REPEAT), np.full(len(left), OPEN))),
-        np.concatenate((gone["start"], left["start"])),
-        np.concatenate((gone["start"] + gone["count"] - 1 + shape.width, left["count"].astype(np.int64))),
-    )
-
-
 def by_document(found: DataFrame, kind: int) -> DataFrame:
     return found.where(F.col("kind") == kind).groupBy("k1", "k2").agg(F.collect_list("data").alias("data"))
 
