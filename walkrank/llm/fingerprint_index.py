@@ -36,6 +36,7 @@ from .windows import (
     by_document,
     contested,
     gram_hashes,
+    later_spans,
     pack,
     per_document,
     repeats_in,
@@ -240,14 +241,7 @@ def _verify(shape: Shape):
         seg = np.repeat(np.arange(len(p)), p["count"])
         shift = np.arange(len(seg)) - np.repeat(np.cumsum(p["count"]) - p["count"], p["count"])
         order, kind = window_classes(ids, begin[seg] + shift, shape)
-        seg, start = seg[order], p["start"][seg[order]] + shift[order]
-        k1, k2 = p["k1"][seg], p["k2"][seg]
-        by = np.lexsort((start, k2, k1, kind))
-        kind, k1, k2, start = kind[by], k1[by], k2[by], start[by]
-        first = np.maximum.accumulate(np.where(np.concatenate(([True], kind[1:] != kind[:-1])), np.arange(len(kind)), 0))
-        later = (k1 != k1[first]) | (k2 != k2[first])
-        k1, k2, start = k1[later], k2[later], start[later]
-        return pa.Table.from_batches([per_document(k1, k2, np.full(len(start), REPEAT), start, start + shape.width)])
+        return pa.Table.from_batches([later_spans(p, seg[order], shift[order], kind, shape.width, within_document=False)])
 
     return run
 

@@ -31,6 +31,7 @@ from .windows import (
     by_anchor,
     by_document,
     contested,
+    later_spans,
     per_document,
     repeats_in,
     runs_of,
@@ -132,13 +133,16 @@ def sort_direct(pos: np.ndarray, word: np.ndarray, depth: int) -> np.ndarray:
         tied = np.flatnonzero(~alone)
         if not len(tied):
             break
-        group = np.cumsum(new[tied])
         ahead = pos[tied] + at
         key = np.where(ahead < len(word), word[np.minimum(ahead, len(word) - 1)], 0)
+        head = new[tied]
+        group = np.cumsum(head) - 1
+        mixed = np.bincount(group, weights=np.concatenate(([False], key[1:] != key[:-1])) & ~head) > 0
+        some = np.flatnonzero(mixed[group])  # groups that agree throughout stay as they are
+        tied, key, group = tied[some], key[some], group[some]
         by = np.lexsort((key, group))
-        pos[tied] = pos[tied][by]
-        key = key[by]
-        new[tied] |= np.concatenate(([True], key[1:] != key[:-1]))
+        pos[tied], key = pos[tied][by], key[by]
+        new[tied] |= np.concatenate(([True], key[1:] != key[:-1]))[: len(key)]
     return pos
 
 
@@ -267,14 +271,7 @@ def _resolve(shape: Shape):
         seg = np.searchsorted(begin, order, side="right") - 1
         ok = order - begin[seg] < p["count"][seg]
         order, kind, seg = order[ok], kind[ok], seg[ok]
-        start = p["start"][seg] + order - begin[seg]
-        k1, k2 = p["k1"][seg], p["k2"][seg]
-        by = np.lexsort((start, k2, k1, kind))
-        kind, k1, k2, start = kind[by], k1[by], k2[by], start[by]
-        first = np.maximum.accumulate(np.where(np.concatenate(([True], kind[1:] != kind[:-1])), np.arange(len(kind)), 0)) if len(kind) else kind
-        later = (k1 != k1[first]) | (k2 != k2[first]) | (start != start[first])
-        k1, k2, start = k1[later], k2[later], start[later]
-        return pa.Table.from_batches([per_document(k1, k2, np.full(len(start), REPEAT), start, start + shape.width)])
+        return pa.Table.from_batches([later_spans(p, seg, order - begin[seg], kind, shape.width, within_document=True)])
 
     return run
 

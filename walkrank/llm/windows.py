@@ -261,6 +261,30 @@ def per_document(k1: np.ndarray, k2: np.ndarray, kind: np.ndarray, a: np.ndarray
     return pa.RecordBatch.from_arrays([pa.array(k1[first]), pa.array(k2[first]), pa.array(kind[first].astype(np.int32)), pa.array(data, pa.binary())], names=["k1", "k2", "kind", "data"])
 
 
+def later_spans(p: np.ndarray, piece: np.ndarray, shift: np.ndarray, kind: np.ndarray, width: int, within_document: bool) -> pa.RecordBatch:
+    """Spans of all windows but the first of each class (of the first document, unless
+    ``within_document``). Windows are given by piece and shift, ``kind`` (in order) is their class."""
+    by = np.lexsort((p["start"], p["k2"], p["k1"]))
+    q = p[by]
+    new = ~same_as_previous(q, ("k1", "k2", "start"))
+    doc = (np.cumsum(~same_as_previous(q, ("k1", "k2"))) - 1)[new]
+    rank = np.empty(len(p), np.int64)
+    rank[by] = np.cumsum(new) - 1
+    q = q[new]
+    size = np.diff(np.append(np.flatnonzero(np.diff(kind, prepend=-1)), len(kind)))
+    several = np.repeat(size > 1, size)
+    size = size[size > 1]
+    base = int(p["count"].max(initial=0)) + 1
+    key = rank[piece[several]] * base + shift[several]  # pieces of a document do not overlap in starts
+    least = np.repeat(np.minimum.reduceat(key, np.cumsum(size) - size), size) if len(key) else key
+    later = key != least if within_document else doc[key // base] != doc[least // base]
+    key = np.unique(key[later])
+    r, start = q[key // base], q["start"][key // base] + key % base
+    first = np.flatnonzero(~same_as_previous(r, ("k1", "k2")) | (np.diff(start, prepend=0) > width))
+    last = np.append(first[1:], len(key)) - 1 if len(key) else first
+    return per_document(r["k1"][first], r["k2"][first], np.full(len(first), REPEAT), start[first], start[last] + width)
+
+
 PER_DOCUMENT = "k1 long, k2 long, kind int, data binary"
 REPEAT, OPEN = 0, 1
 
