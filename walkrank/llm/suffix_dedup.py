@@ -35,6 +35,7 @@ from .windows import (
     per_document,
     repeats_in,
     runs_of,
+    same_as_previous,
     spans,
     unpack,
     verified,
@@ -192,13 +193,11 @@ def adjacent_prefix(order: np.ndarray, t: np.ndarray, word: np.ndarray, limit: i
     and then byte by byte, so exact up to ``limit``."""
     n = len(t)
     got = np.zeros(len(order), np.int64)
-    live = np.arange(1, len(order))
+    live, a, b = np.arange(1, len(order)), order[:-1], order[1:]
     for at in range(0, limit - 7, 8):
-        a, b = order[live - 1] + at, order[live] + at
-        inside = np.maximum(a, b) + 8 <= n
-        same = inside & (word[np.minimum(a, n - 1)] == word[np.minimum(b, n - 1)])
-        got[live[same]] = at + 8
-        live = live[same]
+        same = (np.maximum(a, b) + 8 <= n) & (word[np.minimum(a, n - 1)] == word[np.minimum(b, n - 1)])
+        live, a, b = live[same], a[same] + 8, b[same] + 8
+        got[live] = at + 8
     rest = np.arange(1, len(order))
     for _ in range(8):
         a, b = order[rest - 1] + got[rest], order[rest] + got[rest]
@@ -208,50 +207,39 @@ def adjacent_prefix(order: np.ndarray, t: np.ndarray, word: np.ndarray, limit: i
     return got
 
 
-def repeated_windows(t: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """Suffixes in order, and the class number of each: equal where the first ``width`` bytes are.
-    Suffixes shorter than that have classes of their own."""
+def repeated_windows(t: np.ndarray, width: int, window: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Those suffixes in order at which a ``window`` starts, and the class number of each: equal where
+    the first ``width`` bytes are. Suffixes that agree in them are neighbours among the windows too."""
     word = eight(t)
     order = two_stage_suffixes(t, width, word)
-    lcp = adjacent_prefix(order, t, word, width)
-    return order, np.cumsum(lcp < width)
+    order = order[window[order]]
+    return order, np.cumsum(adjacent_prefix(order, t, word, width) < width)
 
 
 def _segments(shape: Shape, shards: int, hashes: np.ndarray):
-    """Segments of contested runs, dealt by anchor."""
+    """Segments of contested runs, dealt by anchor: for each slice of texts and shard the pieces, then
+    their bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list[tuple[np.ndarray, bytes]]] = {}
-        size = 0
-
-        def deal() -> pa.RecordBatch:
-            keys = sorted(held)
-            data = []
-            for s in keys:
-                pieces = np.concatenate([p for p, _ in held[s]])
-                data.append(np.array([len(pieces)], "<i8").tobytes() + pieces.tobytes() + b"".join(x for _, x in held[s]))
-            out = pa.RecordBatch.from_arrays([pa.array(keys, pa.int32()), pa.array(data, pa.binary())], names=["shard", "data"])
-            held.clear()
-            return out
-
-        for b in slices(batches, limit=1 << 21):
-            raw, offsets = _raw(b)
-            k1, k2 = _keys(b)
-            for i, blobs in enumerate(b.column("data").to_pylist()):
-                own = raw[offsets[i] : offsets[i + 1]]
-                want = spans(blobs)
-                r = runs_of(hashes[np.frombuffer(own, np.uint8)], np.array([0, len(own)]), shape)
-                at = np.searchsorted(r["start"], np.unique(want["a"]))
-                shard = ((r["anchor"][at] >> np.uint64(9)) % np.uint64(shards)).astype(np.int64)
-                for j, s in zip(at.tolist(), shard.tolist()):
-                    start, count = int(r["start"][j]), int(r["count"][j])
-                    held.setdefault(s, []).append((np.array([(k1[i], k2[i], start, count)], PIECE), own[start : start + count - 1 + shape.width]))
-                    size += count + shape.width
-                if size >= 1 << 23:
-                    yield deal()
-                    size = 0
-        if held:
-            yield deal()
+        for b in slices(batches, limit=1 << 20):
+            text, offsets = _raw(b)
+            raw = np.frombuffer(text, np.uint8)
+            r = runs_of(hashes[raw], offsets, shape)
+            places = [offsets[i] + spans(blobs)["a"] for i, blobs in enumerate(b.column("data").to_pylist())]
+            at = np.searchsorted(offsets[r["doc"]] + r["start"], np.unique(np.concatenate(places)))
+            shard = ((r["anchor"][at] >> np.uint64(9)) % np.uint64(shards)).astype(np.int64)
+            by = np.argsort(shard, kind="stable")
+            at, shard = at[by], shard[by]
+            doc, size = r["doc"][at], r["count"][at] - 1 + shape.width
+            pieces = np.empty(len(at), PIECE)
+            pieces["k1"], pieces["k2"] = (k[doc] for k in _keys(b))
+            pieces["start"], pieces["count"] = r["start"][at], r["count"][at]
+            before = np.concatenate(([0], np.cumsum(size)))
+            own = raw[np.repeat(offsets[doc] + pieces["start"] - before[:-1], size) + np.arange(before[-1])]
+            first = np.flatnonzero(np.concatenate(([True], shard[1:] != shard[:-1])))
+            ends = np.append(first[1:], len(at))
+            data = [np.array([y - x], "<i8").tobytes() + pieces[x:y].tobytes() + own[before[x] : before[y]].tobytes() for x, y in zip(first.tolist(), ends.tolist())]
+            yield pa.RecordBatch.from_arrays([pa.array(shard[first], pa.int32()), pa.array(data, pa.binary())], names=["shard", "data"])
 
     return run
 
@@ -266,12 +254,25 @@ def _resolve(shape: Shape):
             raws.append(d[8 + n * PIECE.itemsize :])
         p, t = np.concatenate(pieces), np.frombuffer(b"".join(raws), np.uint8)
         begin = np.concatenate(([0], np.cumsum(p["count"] - 1 + shape.width)))
-        order, kind = repeated_windows(t, shape.width)
+        # pieces in order, each once; of pieces equal byte for byte all but the first are repeats
+        by = np.lexsort((p["start"], p["k2"], p["k1"]))
+        by = by[~same_as_previous(p[by], ("k1", "k2", "start"))]
+        p = p[by]
+        raw = pa.Array.from_buffers(pa.large_binary(), len(begin) - 1, [None, pa.py_buffer(begin), pa.py_buffer(t)])
+        coded = raw.take(pa.array(by)).dictionary_encode()
+        del raw, t
+        _, first = np.unique(coded.indices.to_numpy(zero_copy_only=False), return_index=True)
+        copy = np.ones(len(p), bool)
+        copy[first] = False
+        copies, p = p[copy], p[first]
+        whole = per_document(copies["k1"], copies["k2"], np.full(len(copies), REPEAT), copies["start"], copies["start"] + copies["count"] - 1 + shape.width)
+        begin = np.concatenate(([0], np.cumsum(p["count"] - 1 + shape.width)))
+        t = np.frombuffer(coded.dictionary.buffers()[2], np.uint8, begin[-1])
         # only windows: suffixes that leave room for a window inside their segment
-        seg = np.searchsorted(begin, order, side="right") - 1
-        ok = order - begin[seg] < p["count"][seg]
-        order, kind, seg = order[ok], kind[ok], seg[ok]
-        return pa.Table.from_batches([later_spans(p, seg, order - begin[seg], kind, shape.width, within_document=True)])
+        seg = np.repeat(np.arange(len(p)), np.diff(begin))
+        order, kind = repeated_windows(t, shape.width, np.arange(len(t)) - begin[seg] < p["count"][seg])
+        seg = seg[order]
+        return pa.Table.from_batches([whole, later_spans(p, seg, order - begin[seg], kind, shape.width, within_document=True)])
 
     return run
 
