@@ -44,6 +44,8 @@ from .windows import (
 WIDTH = 100
 GRAM = 32
 _BYTE = np.random.Generator(np.random.PCG64(3)).integers(0, 1 << 64, 256, dtype=np.uint64)
+#: The shards are sorted in so many rounds, each of which fetches its segments anew: less disk for more reads.
+ROUNDS = 2
 PIECE = np.dtype([("k1", "<i8"), ("k2", "<i8"), ("start", "<i8"), ("count", "<i8")])
 
 
@@ -216,12 +218,13 @@ def repeated_windows(t: np.ndarray, width: int, window: np.ndarray) -> tuple[np.
     return order, np.cumsum(adjacent_prefix(order, t, word, width) < width)
 
 
-def _segments(shape: Shape, shards: int, hashes: np.ndarray):
-    """Segments of contested runs, dealt by anchor: for each slice of texts and shard the pieces, then
-    their bytes."""
+def _segments(shape: Shape, shards: int, hashes: np.ndarray, turn: int):
+    """Segments of contested runs, dealt by anchor: for each slice of texts and shard of this round the
+    number of pieces and the size of what follows, then, compressed, the pieces and their bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches, limit=1 << 20):
+        codec = pa.Codec("zstd", compression_level=5)
+        for b in slices(batches, limit=1 << 21):
             text, offsets = _raw(b)
             raw = np.frombuffer(text, np.uint8)
             r = runs_of(hashes[raw], offsets, shape)
@@ -229,6 +232,7 @@ def _segments(shape: Shape, shards: int, hashes: np.ndarray):
             at = np.searchsorted(offsets[r["doc"]] + r["start"], np.unique(np.concatenate(places)))
             shard = ((r["anchor"][at] >> np.uint64(9)) % np.uint64(shards)).astype(np.int64)
             by = np.argsort(shard, kind="stable")
+            by = by[shard[by] % ROUNDS == turn]
             at, shard = at[by], shard[by]
             doc, size = r["doc"][at], r["count"][at] - 1 + shape.width
             pieces = np.empty(len(at), PIECE)
@@ -236,9 +240,12 @@ def _segments(shape: Shape, shards: int, hashes: np.ndarray):
             pieces["start"], pieces["count"] = r["start"][at], r["count"][at]
             before = np.concatenate(([0], np.cumsum(size)))
             own = raw[np.repeat(offsets[doc] + pieces["start"] - before[:-1], size) + np.arange(before[-1])]
-            first = np.flatnonzero(np.concatenate(([True], shard[1:] != shard[:-1])))
+            first = np.flatnonzero(np.diff(shard, prepend=-1))
             ends = np.append(first[1:], len(at))
-            data = [np.array([y - x], "<i8").tobytes() + pieces[x:y].tobytes() + own[before[x] : before[y]].tobytes() for x, y in zip(first.tolist(), ends.tolist())]
+            data = []
+            for x, y in zip(first.tolist(), ends.tolist()):
+                body = pieces[x:y].tobytes() + own[before[x] : before[y]].tobytes()
+                data.append(np.array([y - x, len(body)], "<i8").tobytes() + codec.compress(body, asbytes=True))
             yield pa.RecordBatch.from_arrays([pa.array(shard[first], pa.int32()), pa.array(data, pa.binary())], names=["shard", "data"])
 
     return run
@@ -248,10 +255,10 @@ def _resolve(shape: Shape):
     def run(table: pa.Table) -> pa.Table:
         pieces, raws = [], []
         for d in table.column("data"):
-            d = d.as_py()
-            n = int(np.frombuffer(d, "<i8", 1)[0])
-            pieces.append(np.frombuffer(d, PIECE, n, 8))
-            raws.append(d[8 + n * PIECE.itemsize :])
+            n, size = np.frombuffer(d.as_buffer(), "<i8", 2).tolist()
+            body = pa.decompress(d.as_buffer()[16:], size, "zstd", asbytes=True)
+            pieces.append(np.frombuffer(body, PIECE, n))
+            raws.append(body[n * PIECE.itemsize :])
         p, t = np.concatenate(pieces), np.frombuffer(b"".join(raws), np.uint8)
         begin = np.concatenate(([0], np.cumsum(p["count"] - 1 + shape.width)))
         # pieces in order, each once; of pieces equal byte for byte all but the first are repeats
@@ -317,11 +324,14 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hashes
     found = cut(runs.groupBy("shard").applyInArrow(_meet(shape), PER_DOCUMENT))
     del runs
     release(docs.sparkSession)
-    left = docs.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
-    more = cut(left.mapInArrow(_segments(shape, shards, hashes), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT))
-    del left
-    release(docs.sparkSession)
-    return found.where(F.col("kind") == REPEAT).union(more)
+    gone = found.where(F.col("kind") == REPEAT)
+    for turn in range(ROUNDS):
+        left = docs.join(by_document(found, OPEN), ["k1", "k2"]).select("k1", "k2", "text", "data")
+        more = cut(left.mapInArrow(_segments(shape, shards, hashes, turn), "shard int, data binary").groupBy("shard").applyInArrow(_resolve(shape), PER_DOCUMENT))
+        del left
+        release(docs.sparkSession)
+        gone = gone.union(more)
+    return gone
 
 
 def deduplicate(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, with_text: bool = True, id_col: str = "doc_id", text_col: str = "text", hashes: np.ndarray = _BYTE) -> DataFrame:
