@@ -211,6 +211,17 @@ def test_verdict_follows_its_limits(spark):
     assert got[1]["kept"] and got[1]["longest_repeat"] == 40 and got[1]["spans"] == [[400, 480]]
 
 
+def test_repeats_at_the_ends_of_neighbours_stay_apart(spark):
+    phrase = "p q r s t"
+    data = [(i, f"{phrase} u v w {phrase}", *[None] * 6) for i in range(3)] + [(3, phrase + " x", *[None] * 6), (4, "a " * 30, *[None] * 6), (5, "a " * 30, *[None] * 6)]
+    df = frame(spark, data).coalesce(1)
+    got = {r["doc_id"]: (r["n_repeat_words"], r["covered_fraction"], r["spans"]) for r in repetition.repetition_rules(df).collect()}
+    ends = (10, round(10 / 13, 6), [[0, 5], [8, 13]])
+    assert got == {0: ends, 1: ends, 2: ends, 3: (0, 0.0, []), 4: (30, 1.0, [[0, 30]]), 5: (30, 1.0, [[0, 30]])}
+    six = {r["doc_id"]: r["n_repeat_words"] for r in repetition.repetition_rules(df, min_repeat=6).collect()}
+    assert six == {0: 10, 1: 10, 2: 10, 3: 0, 4: 30, 5: 30}
+
+
 # ---- language ID --------------------------------------------------------------------------------
 def test_language_vectors_are_bound_and_bundled():
     p = hyperlang.Profiles(256)

@@ -162,8 +162,8 @@ def _judge(min_repeat: int, max_covered: float, max_longest: int, with_spans: bo
             symbols = doc * (int(ids.max()) + 1 if n else 1) + ids
             order, lcp = repeats(symbols)
             length, place, start, stop = maximal_repeats(symbols, order, lcp, min_repeat)
-            start, stop = spans_union(start, stop)
-            five = (start, stop) if min_repeat == WINDOW else spans_union(*maximal_repeats(symbols, order, lcp, WINDOW)[2:])
+            start, stop = spans_union(start, stop, doc)
+            five = (start, stop) if min_repeat == WINDOW else spans_union(*maximal_repeats(symbols, order, lcp, WINDOW)[2:], doc)
             per_five = np.bincount(doc[five[0]], weights=five[1] - five[0], minlength=rows).astype(np.int64) if len(five[0]) else np.zeros(rows, np.int64)
             cum = np.concatenate(([0], np.cumsum(sizes)))
             chars = cum[offsets[1:]] - cum[offsets[:-1]]
