@@ -76,7 +76,7 @@ def test_far_nodes_stay_rows(spark):
 
 
 def test_iterations_shuffle_nothing(spark, graph):
-    _ = graph.moves("dst"), graph.size
+    _ = graph.size
     few = spark.createDataFrame([(-100,), (-93,)], "node long").coalesce(1)
     with Meter(spark) as meter:
         assert exact.power_iteration(graph, few, 0.2, 30).where("score > 0").collect()
