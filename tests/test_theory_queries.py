@@ -6,7 +6,7 @@ import pytest
 from tests.test_entry import normal
 from walkrank.queries import ORACLES, QUERIES
 
-MOVED = ["id_sequence", "id_composition", "geom_tail_table"]
+MOVED = ["id_sequence", "id_composition", "geom_tail_table", "lengths_geometric"]
 
 
 @pytest.mark.parametrize("name", MOVED)
