@@ -6,7 +6,7 @@ import pytest
 from tests.test_entry import normal
 from walkrank.queries import ORACLES, QUERIES
 
-MOVED = ["id_sequence", "id_composition", "geom_tail_table", "lengths_geometric", "min_rounds_table", "plan_tree_levels", "rounds_table"]
+MOVED = ["id_sequence", "id_composition", "geom_tail_table", "lengths_geometric", "min_rounds_table", "plan_tree_levels", "rounds_table", "theta_fewest_rounds"]
 
 
 @pytest.mark.parametrize("name", MOVED)
