@@ -81,3 +81,13 @@ def test_iterations_shuffle_nothing(spark, graph):
     with Meter(spark) as meter:
         assert exact.power_iteration(graph, few, 0.2, 30).where("score > 0").collect()
     assert meter.shuffle_bytes < 2000  # the sources; 30 rounds of joins shuffle far more
+
+
+def test_pairs_are_stored_once(spark):
+    r = np.random.default_rng(6)
+    pairs = [(2 * int(a), 2 * int(b) + 1, int(f)) for a, b, f in {(a, b): (a, b, f) for a, b, f in r.integers(1, 300, (4000, 3))}.values()]
+    plain = Graph.from_pairs(spark.createDataFrame(pairs, "a long, b long, freq long"), 1, "log2p1")
+    held = plain.stored()
+    assert sorted(map(tuple, held.edges.collect())) == sorted(map(tuple, plain.edges.collect()))
+    files = {f for f in held.edges.inputFiles()}
+    assert files and sum(spark.read.parquet(f).count() for f in files) == len(pairs)  # and not both directions
