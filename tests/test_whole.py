@@ -4,6 +4,7 @@ import numpy as np
 
 from walkrank import queries
 from walkrank.graph import Graph
+from walkrank.rounds import RoundStore
 from walkrank.sources import tables
 
 
@@ -36,3 +37,17 @@ def test_registered_queries_refuse_no_size(spark, sf, monkeypatch):
     monkeypatch.setattr(tables, "similarity_edges", lambda s, d, **b: seen.append(b.get("max_vectors", 0)) or spark.createDataFrame([(1, 2, 1.0), (2, 1, 1.0)], "src long, dst long, weight double"))
     tables.build_graph(spark, sf, "similarity")
     assert seen == [None, None]
+
+
+def test_large_walks_leave_no_rounds_behind(spark, monkeypatch):
+    r = np.random.default_rng(7)
+    pairs = {(2 * int(a), 2 * int(b) + 1) for a, b in r.integers(0, 40, (150, 2))}
+    g = Graph.from_pairs(spark.createDataFrame([(a, b, 1 + a % 3) for a, b in pairs], "a long, b long, freq long"), 1, "log2p1").stored()
+    few = queries._few(g)
+    small = sorted(map(tuple, queries._guess(g, few, RoundStore()).collect()))
+    assert {x[0] for x in small} == {x["node"] for x in few.collect()}  # not every source
+    monkeypatch.setattr(queries, "MOST_SEGMENTS", 5 * g.size[0] * sum(queries.LENGTHS) // len(queries.LENGTHS))
+    before = {t.name for t in spark.catalog.listTables("walkrank_rounds")}
+    large = queries._guess(g, few, RoundStore("table"))
+    assert len({t.name for t in spark.catalog.listTables("walkrank_rounds")} - before) == 1
+    assert sorted(map(tuple, large.collect())) == small
