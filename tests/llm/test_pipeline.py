@@ -96,3 +96,20 @@ def test_pack_writes_the_token_ids(spark):
         assert len(x["ids"]) == x["length"]
         got.setdefault(x["doc_id"], []).extend(x["ids"])
     assert all(got[i][: len(want)] == want for i, t in data for want in [tokenizer.encode(t, add_special_tokens=False).ids]) and len(got) == 6
+
+
+def test_near_copies_meet_by_their_fingerprints(spark, monkeypatch):
+    """Of similar texts only those join whose SimHash fingerprints are within the radius."""
+    r = random.Random(11)
+    base = words(r, 200, 3000)
+    data = [(1, " ".join(base)), (2, " ".join([*base[:-1], "x"])), (3, " ".join(["x", *base])), (4, " ".join(base) + "\n")]
+    prints = {i: near_copies.fingerprint(near_copies.shingles(t)) for i, t in data}
+    apart = [sum((a ^ b).bit_count() if a ^ b >= 0 else 64 - (~(a ^ b)).bit_count() for a, b in zip(prints[1], prints[i])) for i in (2, 3)]
+    assert 0 < min(apart) and max(apart) <= near_copies.RADIUS
+
+    def kept():
+        return sorted(x["k1"] for x in near_copies.kept_keys(documents(spark, data)).collect())
+
+    assert kept() == [1]
+    monkeypatch.setattr(near_copies, "RADIUS", min(apart) - 1)
+    assert 1 in kept() and len(kept()) > 1

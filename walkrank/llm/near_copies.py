@@ -1,9 +1,12 @@
 """Near copies by the Jaccard similarity of word shingles.
 
-Min-hash keys bring pairs together: a pair of similarity 0.8 shares none of the ``KEYS`` keys of
-``ROWS`` minima with probability (1 - 0.8**4)**24, about 3 in a million. Every pair that meets is then
-checked on the whole sets of shingle hashes, so no pair below the similarity is ever linked. Pairs
-already joined by earlier links are skipped; large groups are dealt out as pairs of blocks.
+SimHash fingerprints of ``BITS`` bits, taken over the set of shingles, bring pairs together: those that
+agree in one of ``KEYS`` choices of ``KEY_BITS`` bits meet, pivot distance tables and then the Hamming
+distance discard pairs that differ in more than ``RADIUS`` bits (see ``simhash``). Inside the
+components of the surviving links every pair is checked on the whole sets of shingle hashes, so no pair
+below the similarity is ever linked. A pair of similarity 0.8 differs in about 19 of 128 bits, with a
+deviation of 4, and is missed with a chance of some tenths of a percent; more alike pairs far less.
+Pairs already joined by earlier links are skipped; large groups are dealt out as pairs of blocks.
 """
 
 from __future__ import annotations
@@ -17,20 +20,27 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .simhash import _Forest
+from .simhash import _Forest, links_by_masks, majority
 from .text import cut, keyed, slices, texts_of
 
 SHINGLE = 5
 #: Least similarity, as a fraction of whole numbers.
 LEAST = (4, 5)
-KEYS = 24
-ROWS = 4
+#: Words of 64 bits in a fingerprint.
+WORDS = ("f1", "f2")
+BITS = 64 * len(WORDS)
+KEYS, KEY_BITS, RADIUS, PIVOTS = 128, 14, 32, 8
 #: Key groups with more members are dealt out as pairs of blocks of this size.
 BLOCK = 512
 #: Shingles that a block holds, on average over the blocks of a group.
 BLOCK_SIZE = 1 << 20
-_RANDOM = np.random.Generator(np.random.PCG64(11)).integers(0, 1 << 64, (2, KEYS * ROWS, 1), dtype=np.uint64)
-_FLIP, _TIMES = _RANDOM[0], _RANDOM[1] | np.uint64(1)
+_TIMES = np.array([1, 0x9E3779B97F4A7C15], dtype=np.uint64)
+
+
+def key_masks() -> list[tuple[int, ...]]:
+    """The bits of each key, word by word."""
+    r = np.random.Generator(np.random.PCG64(11))
+    return [tuple(sum(1 << int(x % 64) for x in own if x // 64 == w) for w in range(len(WORDS))) for own in (r.choice(BITS, KEY_BITS, replace=False) for _ in range(KEYS))]
 
 
 def shingles(text: str, width: int = SHINGLE) -> np.ndarray:
@@ -53,23 +63,21 @@ def name_of(own: np.ndarray) -> int:
     return int(np.frombuffer(xxhash.xxh64_digest(own.tobytes()), "<i8")[0])
 
 
-def meeting_keys(own: np.ndarray) -> np.ndarray:
-    """The set's min-hash keys; none of an empty set."""
-    if not len(own):
-        return np.zeros(0, np.int64)
-    least = np.full(KEYS * ROWS, (1 << 64) - 1, dtype=np.uint64)
-    for first in range(0, len(own), 2048):
-        x = (own[None, first : first + 2048] ^ _FLIP) * _TIMES
-        np.minimum(least, x.min(axis=1), out=least)
-    raw = least.reshape(KEYS, ROWS)
-    return np.array([xxhash.xxh64_intdigest(r.tobytes(), i) for i, r in enumerate(raw)], dtype=np.uint64).view(np.int64)
+def fingerprint(own: np.ndarray) -> tuple[int, ...]:
+    """The set's SimHash, as signed words; zero of an empty set."""
+    out = []
+    for k in _TIMES:
+        x = own * k
+        out.append(majority(x if k == 1 else x ^ (x >> np.uint64(29))))
+    return tuple(x - (1 << 64) if x >> 63 else x for x in out)
 
 
 def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in slices(batches):
         sets = [shingles(t) for t in texts_of(b).to_pylist()]
-        cols = [b.column("k1"), b.column("k2"), pa.array([name_of(x) for x in sets], pa.int64()), pa.array([len(x) for x in sets], pa.int64()), pa.array([meeting_keys(x) for x in sets], pa.list_(pa.int64()))]
-        yield pa.RecordBatch.from_arrays(cols, names=["k1", "k2", "node", "size", "keys"])
+        prints = [fingerprint(x) for x in sets]
+        cols = [b.column("k1"), b.column("k2"), *(pa.array(x, pa.int64()) for x in ([name_of(x) for x in sets], [len(x) for x in sets], *([p[w] for p in prints] for w in range(len(WORDS)))))]
+        yield pa.RecordBatch.from_arrays(cols, names=["k1", "k2", "node", "size", *WORDS])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -115,11 +123,11 @@ def _solve(table: pa.Table) -> pa.Table:
 
 
 def links(groups: DataFrame, rows: DataFrame, block: int = BLOCK) -> DataFrame:
-    """Links (a, b) between sets whose components are those of all similar pairs that share a key."""
-    keyed_sets = groups.select("node", "size", F.explode("keys").alias("key"))
-    # of keys with the same members one is enough
-    shared = keyed_sets.groupBy("key").agg(F.count("*").alias("n"), F.sum("size").alias("total"), F.bit_xor(F.xxhash64("node")).alias("who")).where("n > 1")
-    shared = shared.groupBy("n", "total", "who").agg(F.min("key").alias("key"))
+    """Links (a, b) between sets whose components are those of all similar pairs whose fingerprints meet."""
+    groups = groups.where("size > 0").select("node", "size", "first", *WORDS, F.col(WORDS[0]).bitwiseXOR(F.col(WORDS[1])).alias("fp"))
+    near = components(cut(links_by_masks(groups.select(*WORDS).distinct(), WORDS, key_masks(), RADIUS, PIVOTS)))
+    keyed_sets = groups.join(near.withColumnRenamed("node", "fp"), "fp", "left").select("node", "size", F.coalesce("label", "fp").alias("key"))
+    shared = keyed_sets.groupBy("key").agg(F.count("*").alias("n"), F.sum("size").alias("total")).where("n > 1")
     shared = shared.select("key", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("total") / BLOCK_SIZE)).cast("int").alias("parts"))
     members = cut(keyed_sets.join(shared, "key").select("key", "parts", "node"))
     texts = rows.join(groups.join(members.select("node").distinct(), "node", "left_semi").select("first.k1", "first.k2"), ["k1", "k2"], "left_semi")
@@ -136,8 +144,8 @@ def kept_keys(docs: DataFrame, block: int = BLOCK, id_col: str = "doc_id", text_
     """(k1, k2) as of ``keyed``: the smallest of each group of near copies. Texts without words are
     copies of one another."""
     rows = keyed(docs, id_col, text_col)
-    prints = cut(rows.mapInArrow(_prints, "k1 long, k2 long, node long, size long, keys array<long>"))
-    groups = cut(prints.groupBy("node").agg(F.min(F.struct("k1", "k2")).alias("first"), F.first("size").alias("size"), F.first("keys").alias("keys")))
+    prints = cut(rows.mapInArrow(_prints, "k1 long, k2 long, node long, size long, f1 long, f2 long"))
+    groups = cut(prints.groupBy("node").agg(F.min(F.struct("k1", "k2")).alias("first"), F.first("size").alias("size"), *[F.first(w).alias(w) for w in WORDS]))
     labels = components(cut(links(groups, rows, block)))
     labelled = groups.join(labels, "node", "left").select("first", F.coalesce("label", "node").alias("label"))
     return labelled.groupBy("label").agg(F.min("first").alias("first")).select("first.k1", "first.k2")

@@ -74,14 +74,20 @@ def band_masks(bands: int = BANDS, distance: int = MAX_DISTANCE) -> list[int]:
 
 
 def pivot_table(fp: np.ndarray, pivots: int = PIVOTS, seed: int = 5) -> np.ndarray:
-    """Hamming distances of every fingerprint to the reference fingerprints."""
-    refs = np.random.Generator(np.random.PCG64(seed)).integers(0, 1 << 64, pivots, dtype=np.uint64)
-    out = np.empty((len(fp), pivots), dtype=np.int8)
+    """Hamming distances of every fingerprint (a number, or a row of several) to the reference fingerprints."""
+    refs = np.random.Generator(np.random.PCG64(seed)).integers(0, 1 << 64, (pivots, *fp.shape[1:]), dtype=np.uint64)
+    out = np.empty((len(fp), pivots), dtype=np.int8 if fp.ndim == 1 else np.int16)
     for j, r in enumerate(refs):
-        out[:, j] = np.bitwise_count(fp ^ r)
+        out[:, j] = bits_of(fp ^ r)
     return out
 
 
+def bits_of(fp: np.ndarray) -> np.ndarray:
+    """Bits that are set in every fingerprint."""
+    count = np.bitwise_count(fp)
+    return count if fp.ndim == 1 else count.sum(axis=1, dtype=np.int16)
+
+
 class _Forest:
     def __init__(self, n: int) -> None:
         self.root = np.arange(n)
@@ -126,7 +132,7 @@ def near_pairs(group: np.ndarray, fp: np.ndarray, distance: int = MAX_DISTANCE,
             i = i[root[i] != root[i + lag]]
             for columns in (slice(0, 4), slice(4, None)):
                 i = i[np.abs(table[i, columns] - table[i + lag, columns]).max(axis=1) <= distance] if len(i) else i
-            i = i[np.bitwise_count(fp[i] ^ fp[i + lag]) <= distance]
+            i = i[bits_of(fp[i] ^ fp[i + lag]) <= distance]
             if len(i):
                 for a, b in forest.link(i, i + lag):
                     left.append(a)
@@ -136,14 +142,15 @@ def near_pairs(group: np.ndarray, fp: np.ndarray, distance: int = MAX_DISTANCE,
     return left, right
 
 
-def _group_links(distance: int, pivots: int, paired: bool):
-    """Over rows sorted by group: links inside every group; a group may continue in the next batch."""
+def _group_links(distance: int, pivots: int, paired: bool, words: int = 1):
+    """Over rows sorted by group: links inside every group; a group may continue in the next batch. A
+    fingerprint of several words is named by their exclusive or."""
 
     def solve(keys: np.ndarray, fp: np.ndarray, side: np.ndarray | None) -> pa.RecordBatch | None:
         a, b = near_pairs(keys, fp, distance, pivots, side)
         if not a:
             return None
-        signed = fp.view(np.int64)
+        signed = (fp if words == 1 else np.bitwise_xor.reduce(fp, axis=1)).view(np.int64)
         return pa.RecordBatch.from_arrays([pa.array(signed[a]), pa.array(signed[b])], names=["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -151,12 +158,13 @@ def _group_links(distance: int, pivots: int, paired: bool):
         size = 0
 
         def ready(cols: list[np.ndarray]):
-            return solve(cols[0], cols[1].view(np.uint64), cols[2] if paired else None)
+            fp = cols[1] if words == 1 else np.stack(cols[1 : 1 + words], axis=1)
+            return solve(cols[0], fp.view(np.uint64), cols[1 + words] if paired else None)
 
         for b in batches:
             if not b.num_rows:
                 continue
-            cols = np.stack([b.column(i).to_numpy(zero_copy_only=False) for i in range(3 if paired else 2)])
+            cols = np.stack([b.column(i).to_numpy(zero_copy_only=False) for i in range(1 + words + paired)])
             held.append(cols)
             size += cols.shape[1]
             if size < 1 << 16 or cols[0, -1] == held[0][0, 0]:
@@ -178,21 +186,29 @@ def _group_links(distance: int, pivots: int, paired: bool):
 def fingerprint_links(distinct: DataFrame, distance: int = MAX_DISTANCE, bands: int = BANDS, pivots: int = PIVOTS, block: int = BLOCK) -> DataFrame:
     """Links (a, b) between distinct fingerprints (column fp) whose components are those of all pairs
     within ``distance``."""
-    masks = F.array(*[F.lit(m - (1 << 64) if m >> 63 else m) for m in band_masks(bands, distance)])
-    keyed = distinct.select("fp", F.posexplode(masks).alias("which", "mask")).select(F.xxhash64("which", F.col("fp").bitwiseAND(F.col("mask"))).alias("key"), "fp")
+    return links_by_masks(distinct, ("fp",), [(m,) for m in band_masks(bands, distance)], distance, pivots, block)
+
+
+def links_by_masks(distinct: DataFrame, words: tuple[str, ...], masks: list[tuple[int, ...]], distance: int, pivots: int = PIVOTS, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) between distinct fingerprints, each of the columns ``words``, that agree under a mask;
+    their components are those of all such pairs within ``distance``."""
+    signed = lambda m: F.lit(m - (1 << 64) if m >> 63 else m)
+    every = F.array(*[F.struct(*[signed(x).alias(w) for x, w in zip(m, words)]) for m in masks])
+    seen = [F.col(w).bitwiseAND(F.col(f"mask.{w}")) for w in words]
+    keyed = distinct.select(*words, F.posexplode(every).alias("which", "mask")).select(F.xxhash64("which", *seen).alias("key"), *words)
     sizes = cut(keyed.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > block))
     plain = keyed if not sizes.count() else keyed.join(sizes.select("key"), "key", "left_anti")
-    links = plain.repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False), "a long, b long")
+    links = plain.repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False, len(words)), "a long, b long")
     if not sizes.isEmpty():
         # blocks of a hot group meet pairwise, each pair of blocks in a task of its own
         parts = F.ceil(F.col("n") / block).cast("int")
-        own = F.pmod(F.xxhash64("fp", F.lit(1)), parts).cast("int")
-        met = keyed.join(sizes, "key").select("key", "fp", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
+        own = F.pmod(F.xxhash64(*words, F.lit(1)), parts).cast("int")
+        met = keyed.join(sizes, "key").select("key", *words, own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
         met = met.select(
-            F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), "fp", F.when(F.col("own") == F.col("other"), 2).otherwise((F.col("own") > F.col("other")).cast("int")).cast("long").alias("side")
+            F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), *words, F.when(F.col("own") == F.col("other"), 2).otherwise((F.col("own") > F.col("other")).cast("int")).cast("long").alias("side")
         )
-        inner = met.where("side = 2").select("key", "fp").repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False), "a long, b long")
-        across = met.where("side < 2").repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, True), "a long, b long")
+        inner = met.where("side = 2").select("key", *words).repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False, len(words)), "a long, b long")
+        across = met.where("side < 2").repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, True, len(words)), "a long, b long")
         links = links.union(inner).union(across)
     return links
 
