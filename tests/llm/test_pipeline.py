@@ -1,8 +1,10 @@
 import random
 
+import pytest
+
 import corpus_pipeline
 from tests.llm.fixtures import words
-from walkrank.llm import near_copies
+from walkrank.llm import components, near_copies, simhash
 
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -113,3 +115,51 @@ def test_near_copies_meet_by_their_fingerprints(spark, monkeypatch):
     assert kept() == [1]
     monkeypatch.setattr(near_copies, "RADIUS", min(apart) - 1)
     assert 1 in kept() and len(kept()) > 1
+
+
+def test_members_of_a_large_group_get_few_links(spark, monkeypatch):
+    """Each key has links of its own that span its group; what the first keys join is not linked by the others."""
+    r = random.Random(12)
+    base = words(r, 300, 3000)
+    data = []
+    for i in range(150):
+        near = list(base)
+        for _ in range(r.randrange(1, 7)):
+            near[r.randrange(len(near))] = "edit%d" % r.randrange(999)
+        data.append((i, " ".join(near)))
+    data += [(1000 + i, t) for i, t in copies(13)]
+    links, found = [], near_copies.components
+    monkeypatch.setattr(near_copies, "components", lambda x: links.append(x.count()) or found(x))
+    kept = near_copies.kept_keys(documents(spark, data))
+    assert {x["k1"] for x in kept.collect()} == brute_kept(data)
+    assert sum(links) < 20 * len(data)
+
+
+@pytest.mark.parametrize("block", [16, 4096])
+def test_labelled_fingerprints_are_linked_as_without_labels(spark, block):
+    """With a label for what some keys join, the other keys give the same components as all keys at once."""
+    r = random.Random(14)
+    prints = set()
+    for _ in range(4):
+        base = r.getrandbits(128)
+        for _ in range(60):
+            near = base
+            for _ in range(r.randrange(2, 24)):
+                near ^= 1 << r.randrange(128)
+            prints.add(near)
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    pairs = [(signed(x >> 64), signed(x & ((1 << 64) - 1))) for x in prints]
+    names = [a ^ b for a, b in pairs]
+    masks = near_copies.key_masks()[:24]
+
+    def joined(rows, columns, masks, labelled=False):
+        found = simhash.links_by_masks(spark.createDataFrame(rows, columns), ("f1", "f2"), masks, 20, 8, block, labelled)
+        return {x["node"]: x["label"] for x in components.components(found).collect()}
+
+    want = joined(pairs, "f1 long, f2 long", masks)
+    first = joined(pairs, "f1 long, f2 long", masks[:2])
+    label = [first.get(x, x) for x in names]
+    last = joined([(*p, x) for p, x in zip(pairs, label)], "f1 long, f2 long, label long", masks[2:], True)
+    assert 0 < len(first) and last
+    got = [last.get(x, x) for x in label]
+    assert len({*zip(got, (want.get(x, x) for x in names))}) == len({*got}) == len({want.get(x, x) for x in names}) < len(names)

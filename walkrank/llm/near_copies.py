@@ -30,6 +30,8 @@ LEAST = (4, 5)
 WORDS = ("f1", "f2")
 BITS = 64 * len(WORDS)
 KEYS, KEY_BITS, RADIUS, PIVOTS = 128, 14, 32, 8
+#: Keys of the first pass, which joins most of a large group; the others link only what is still apart.
+FIRST_KEYS = 8
 #: Key groups with more members are dealt out as pairs of blocks of this size.
 BLOCK = 512
 #: Shingles that a block holds, on average over the blocks of a group.
@@ -122,11 +124,28 @@ def _solve(table: pa.Table) -> pa.Table:
     return pa.table({"a": pa.array(node[a], pa.int64()), "b": pa.array(node[b], pa.int64())})
 
 
+def near_fingerprints(distinct: DataFrame) -> DataFrame:
+    """(fp, key) for fingerprints (columns ``WORDS``): fp is the words' exclusive or, key is the same for all
+    that are linked.
+
+    Each key has links that span its groups, so with all keys at once a member of a large group would
+    get up to ``KEYS`` of them. A few keys go first; fingerprints that they join count as one for the rest.
+    """
+    masks = key_masks()
+    name = F.col(WORDS[0]).bitwiseXOR(F.col(WORDS[1]))
+    own = distinct.select(*WORDS, name.alias("fp"))
+    first = components(cut(links_by_masks(distinct, WORDS, masks[:FIRST_KEYS], RADIUS, PIVOTS)))
+    labelled = cut(own.join(first.withColumnRenamed("node", "fp"), "fp", "left").select(*WORDS, F.coalesce("label", "fp").alias("label")))
+    rest = components(cut(links_by_masks(labelled, WORDS, masks[FIRST_KEYS:], RADIUS, PIVOTS, labelled=True)))
+    joined = labelled.select(name.alias("fp"), "label").join(rest.select(F.col("node").alias("label"), F.col("label").alias("last")), "label", "left")
+    return joined.select("fp", F.coalesce("last", "label").alias("key")).distinct()
+
+
 def links(groups: DataFrame, rows: DataFrame, block: int = BLOCK) -> DataFrame:
     """Links (a, b) between sets whose components are those of all similar pairs whose fingerprints meet."""
     groups = groups.where("size > 0").select("node", "size", "first", *WORDS, F.col(WORDS[0]).bitwiseXOR(F.col(WORDS[1])).alias("fp"))
-    near = components(cut(links_by_masks(groups.select(*WORDS).distinct(), WORDS, key_masks(), RADIUS, PIVOTS)))
-    keyed_sets = groups.join(near.withColumnRenamed("node", "fp"), "fp", "left").select("node", "size", F.coalesce("label", "fp").alias("key"))
+    near = near_fingerprints(groups.select(*WORDS).distinct())
+    keyed_sets = groups.join(near, "fp").select("node", "size", "key")
     shared = keyed_sets.groupBy("key").agg(F.count("*").alias("n"), F.sum("size").alias("total")).where("n > 1")
     shared = shared.select("key", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("total") / BLOCK_SIZE)).cast("int").alias("parts"))
     members = cut(keyed_sets.join(shared, "key").select("key", "parts", "node"))

@@ -115,12 +115,15 @@ class _Forest:
         return self.root
 
 
-def near_pairs(group: np.ndarray, fp: np.ndarray, distance: int = MAX_DISTANCE, pivots: int = PIVOTS, side: np.ndarray | None = None) -> tuple[list[int], list[int]]:
+def near_pairs(group: np.ndarray, fp: np.ndarray, distance: int = MAX_DISTANCE, pivots: int = PIVOTS, side: np.ndarray | None = None, known: np.ndarray | None = None) -> tuple[list[int], list[int]]:
     """Links that span the near pairs of each run of equal ``group``; ``side`` (0/1), if given, limits
-    pairs to those of different sides."""
+    pairs to those of different sides. Rows of a group with equal ``known``, neighbours if given, are
+    joined already."""
     n = len(fp)
     table = pivot_table(fp, pivots)
     forest, left, right = _Forest(n), [], []
+    if known is not None and n:
+        forest.root = np.maximum.accumulate(np.where(_starts(group) | _starts(known), np.arange(n), 0))
     root = forest.root
     at, lag = np.arange(n - 1), 1
     while len(at):
@@ -142,15 +145,26 @@ def near_pairs(group: np.ndarray, fp: np.ndarray, distance: int = MAX_DISTANCE,
     return left, right
 
 
-def _group_links(distance: int, pivots: int, paired: bool, words: int = 1):
-    """Over rows sorted by group: links inside every group; a group may continue in the next batch. A
-    fingerprint of several words is named by their exclusive or."""
+def _starts(x: np.ndarray) -> np.ndarray:
+    """True where a run of equal values starts."""
+    return np.concatenate(([True], x[1:] != x[:-1]))
 
-    def solve(keys: np.ndarray, fp: np.ndarray, side: np.ndarray | None) -> pa.RecordBatch | None:
-        a, b = near_pairs(keys, fp, distance, pivots, side)
+
+def _group_links(distance: int, pivots: int, paired: bool, words: int = 1, labelled: bool = False):
+    """Over rows sorted by group (and label): links inside every group; a group may continue in the next
+    batch. A fingerprint of several words is named by their exclusive or, one with a label by that."""
+
+    def solve(keys: np.ndarray, fp: np.ndarray, label: np.ndarray | None, side: np.ndarray | None) -> pa.RecordBatch | None:
+        if label is not None:
+            # groups of one label have nothing to link
+            first = _starts(keys)
+            of = np.cumsum(first) - 1
+            more = (np.bincount(of, _starts(label) & ~first) > 0)[of]
+            keys, fp, label, side = keys[more], fp[more], label[more], None if side is None else side[more]
+        a, b = near_pairs(keys, fp, distance, pivots, side, label)
         if not a:
             return None
-        signed = (fp if words == 1 else np.bitwise_xor.reduce(fp, axis=1)).view(np.int64)
+        signed = label if label is not None else (fp if words == 1 else np.bitwise_xor.reduce(fp, axis=1)).view(np.int64)
         return pa.RecordBatch.from_arrays([pa.array(signed[a]), pa.array(signed[b])], names=["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -159,12 +173,12 @@ def _group_links(distance: int, pivots: int, paired: bool, words: int = 1):
 
         def ready(cols: list[np.ndarray]):
             fp = cols[1] if words == 1 else np.stack(cols[1 : 1 + words], axis=1)
-            return solve(cols[0], fp.view(np.uint64), cols[1 + words] if paired else None)
+            return solve(cols[0], fp.view(np.uint64), cols[1 + words] if labelled else None, cols[-1] if paired else None)
 
         for b in batches:
             if not b.num_rows:
                 continue
-            cols = np.stack([b.column(i).to_numpy(zero_copy_only=False) for i in range(1 + words + paired)])
+            cols = np.stack([b.column(i).to_numpy(zero_copy_only=False) for i in range(1 + words + labelled + paired)])
             held.append(cols)
             size += cols.shape[1]
             if size < 1 << 16 or cols[0, -1] == held[0][0, 0]:
@@ -189,27 +203,33 @@ def fingerprint_links(distinct: DataFrame, distance: int = MAX_DISTANCE, bands:
     return links_by_masks(distinct, ("fp",), [(m,) for m in band_masks(bands, distance)], distance, pivots, block)
 
 
-def links_by_masks(distinct: DataFrame, words: tuple[str, ...], masks: list[tuple[int, ...]], distance: int, pivots: int = PIVOTS, block: int = BLOCK) -> DataFrame:
+def links_by_masks(distinct: DataFrame, words: tuple[str, ...], masks: list[tuple[int, ...]], distance: int, pivots: int = PIVOTS, block: int = BLOCK, labelled: bool = False) -> DataFrame:
     """Links (a, b) between distinct fingerprints, each of the columns ``words``, that agree under a mask;
-    their components are those of all such pairs within ``distance``."""
+    their components are those of all such pairs within ``distance``. If ``labelled``, fingerprints with
+    one value in the column ``label`` are joined already, and links are between such values."""
     signed = lambda m: F.lit(m - (1 << 64) if m >> 63 else m)
     every = F.array(*[F.struct(*[signed(x).alias(w) for x, w in zip(m, words)]) for m in masks])
     seen = [F.col(w).bitwiseAND(F.col(f"mask.{w}")) for w in words]
-    keyed = distinct.select(*words, F.posexplode(every).alias("which", "mask")).select(F.xxhash64("which", *seen).alias("key"), *words)
-    sizes = cut(keyed.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > block))
+    own = (*words, "label") if labelled else words
+    order = ("key", "label") if labelled else ("key",)
+    keyed = distinct.select(*own, F.posexplode(every).alias("which", "mask")).select(F.xxhash64("which", *seen).alias("key"), *own)
+    several = F.min("label") != F.max("label") if labelled else F.lit(True)
+    sizes = cut(keyed.groupBy("key").agg(F.count("*").alias("n"), several.alias("several")).where(F.col("n") > block))
     plain = keyed if not sizes.count() else keyed.join(sizes.select("key"), "key", "left_anti")
-    links = plain.repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False, len(words)), "a long, b long")
-    if not sizes.isEmpty():
+
+    def solved(rows: DataFrame, paired: bool) -> DataFrame:
+        return rows.repartition("key").sortWithinPartitions(*order).mapInArrow(_group_links(distance, pivots, paired, len(words), labelled), "a long, b long")
+
+    links = solved(plain, False)
+    if not sizes.where("several").isEmpty():
         # blocks of a hot group meet pairwise, each pair of blocks in a task of its own
         parts = F.ceil(F.col("n") / block).cast("int")
-        own = F.pmod(F.xxhash64(*words, F.lit(1)), parts).cast("int")
-        met = keyed.join(sizes, "key").select("key", *words, own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
+        part = F.pmod(F.xxhash64(*words, F.lit(1)), parts).cast("int")
+        met = keyed.join(sizes.where("several"), "key").select("key", *own, part.alias("part"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
         met = met.select(
-            F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), *words, F.when(F.col("own") == F.col("other"), 2).otherwise((F.col("own") > F.col("other")).cast("int")).cast("long").alias("side")
+            F.xxhash64("key", F.least("part", "other"), F.greatest("part", "other")).alias("key"), *own, F.when(F.col("part") == F.col("other"), 2).otherwise((F.col("part") > F.col("other")).cast("int")).cast("long").alias("side")
         )
-        inner = met.where("side = 2").select("key", *words).repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, False, len(words)), "a long, b long")
-        across = met.where("side < 2").repartition("key").sortWithinPartitions("key").mapInArrow(_group_links(distance, pivots, True, len(words)), "a long, b long")
-        links = links.union(inner).union(across)
+        links = links.union(solved(met.where("side = 2").select("key", *own), False)).union(solved(met.where("side < 2"), True))
     return links
 
 
