@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .simhash import _Forest, links_by_masks, majority
-from .text import cut, keyed, slices, texts_of
+from .text import cut, keyed, release, slices, texts_of
 
 SHINGLE = 5
 #: Least similarity, as a fraction of whole numbers.
@@ -134,21 +134,29 @@ def near_fingerprints(distinct: DataFrame) -> DataFrame:
     masks = key_masks()
     name = F.col(WORDS[0]).bitwiseXOR(F.col(WORDS[1]))
     own = distinct.select(*WORDS, name.alias("fp"))
-    first = components(cut(links_by_masks(distinct, WORDS, masks[:FIRST_KEYS], RADIUS, PIVOTS)))
-    labelled = cut(own.join(first.withColumnRenamed("node", "fp"), "fp", "left").select(*WORDS, F.coalesce("label", "fp").alias("label")))
-    rest = components(cut(links_by_masks(labelled, WORDS, masks[FIRST_KEYS:], RADIUS, PIVOTS, labelled=True)))
-    joined = labelled.select(name.alias("fp"), "label").join(rest.select(F.col("node").alias("label"), F.col("label").alias("last")), "label", "left")
-    return joined.select("fp", F.coalesce("last", "label").alias("key")).distinct()
+    first = cut(links_by_masks(distinct, WORDS, masks[:FIRST_KEYS], RADIUS, PIVOTS))
+    release(distinct.sparkSession)
+    labels = components(first).withColumnRenamed("node", "fp")
+    labelled = cut(own.join(labels, "fp", "left").select(*WORDS, F.coalesce("label", "fp").alias("label")))
+    del first, labels
+    release(distinct.sparkSession)
+    rest = cut(links_by_masks(labelled, WORDS, masks[FIRST_KEYS:], RADIUS, PIVOTS, labelled=True))
+    release(distinct.sparkSession)
+    joined = labelled.select(name.alias("fp"), "label").join(components(rest).select(F.col("node").alias("label"), F.col("label").alias("last")), "label", "left")
+    return cut(joined.select("fp", F.coalesce("last", "label").alias("key")).distinct())
 
 
 def links(groups: DataFrame, rows: DataFrame, block: int = BLOCK) -> DataFrame:
     """Links (a, b) between sets whose components are those of all similar pairs whose fingerprints meet."""
     groups = groups.where("size > 0").select("node", "size", "first", *WORDS, F.col(WORDS[0]).bitwiseXOR(F.col(WORDS[1])).alias("fp"))
     near = near_fingerprints(groups.select(*WORDS).distinct())
+    release(rows.sparkSession)
     keyed_sets = groups.join(near, "fp").select("node", "size", "key")
     shared = keyed_sets.groupBy("key").agg(F.count("*").alias("n"), F.sum("size").alias("total")).where("n > 1")
     shared = shared.select("key", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("total") / BLOCK_SIZE)).cast("int").alias("parts"))
     members = cut(keyed_sets.join(shared, "key").select("key", "parts", "node"))
+    del near, keyed_sets, shared
+    release(rows.sparkSession)
     texts = rows.join(groups.join(members.select("node").distinct(), "node", "left_semi").select("first.k1", "first.k2"), ["k1", "k2"], "left_semi")
     sets = texts.select("text").mapInArrow(_sets, "node long, own binary").dropDuplicates(["node"])
     # blocks of a large group meet pairwise, each pair of blocks in a group of its own
@@ -165,6 +173,10 @@ def kept_keys(docs: DataFrame, block: int = BLOCK, id_col: str = "doc_id", text_
     rows = keyed(docs, id_col, text_col)
     prints = cut(rows.mapInArrow(_prints, "k1 long, k2 long, node long, size long, f1 long, f2 long"))
     groups = cut(prints.groupBy("node").agg(F.min(F.struct("k1", "k2")).alias("first"), F.first("size").alias("size"), *[F.first(w).alias(w) for w in WORDS]))
-    labels = components(cut(links(groups, rows, block)))
+    del prints
+    release(docs.sparkSession)
+    found = cut(links(groups, rows, block))
+    release(docs.sparkSession)
+    labels = components(found)
     labelled = groups.join(labels, "node", "left").select("first", F.coalesce("label", "node").alias("label"))
     return labelled.groupBy("label").agg(F.min("first").alias("first")).select("first.k1", "first.k2")
