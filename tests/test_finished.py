@@ -7,7 +7,7 @@ from walkrank import queries
 from walkrank.graph import Graph
 
 
-@pytest.mark.parametrize("name", ["ppr_dp"])
+@pytest.mark.parametrize("name", ["ppr_dp", "ppr_power"])
 def test_iterations_are_finished(spark, monkeypatch, name):
     n = 12
     pairs = [(i, (i + s) % n, float(1 + s)) for i in range(n) for s in (1, 2, 5)]
@@ -22,7 +22,7 @@ def test_iterations_are_finished(spark, monkeypatch, name):
     assert all(abs(v - want[key]) < 2e-6 for key, v in got.items())
 
 
-@pytest.mark.parametrize("name", ["ppr_dp"])
+@pytest.mark.parametrize("name", ["ppr_dp", "ppr_power"])
 def test_sql_takes_as_many_iterations(name):
     # scores move by a factor of 0.8 an iteration: fewer than 70 rounds in the text would leave more than 2e-7
     assert queries.ORACLES[name].count("UNION ALL SELECT " + {"ppr_dp": "node, node", "ppr_power": "src, src"}[name]) == 70
