@@ -3,6 +3,7 @@
 import numpy as np
 import pytest
 
+from walkrank import queries
 from walkrank.graph import Graph
 from walkrank.operators import columns, exact, streamed
 from walkrank.rounds import Meter, RoundStore
@@ -81,3 +82,14 @@ def test_dangling_sources_keep_their_start(spark, large):
     for few in ([(1,), (3,)], [(3,)]):
         few = spark.createDataFrame(few, "node long")
         same(rows(exact.power_iteration(g, few, 0.2, 4)), rows(exact.power_iteration(g, few, 0.2, 4, store=RoundStore())))
+
+
+def test_power_whole_takes_no_rounds(spark, sf, large, monkeypatch):
+    def moves(graph, key):
+        raise AssertionError("rounds of joins")
+
+    monkeypatch.setattr(Graph, "moves", moves)
+    total = {}
+    for r in queries.QUERIES["ppr_power_whole"](spark, sf).collect():
+        total[r["src"]] = total.get(r["src"], 0) + r["score"]
+    assert total and all(abs(x - 1) < 1e-3 for x in total.values())
